@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from . import decontaminate, forest, line_dedup, mixing, pii, secrets
+from . import decontaminate, forest, line_dedup, mixing, near_dedup, pii, quality, secrets, substring_dedup
 
 
 def queries():
     return {
         "op1_line_dedup": line_dedup.op1_line_dedup,
+        "op3_quality": quality.op3_quality,
+        "op4_substring_dedup": substring_dedup.op4_substring_dedup,
         "op5_decontaminate": decontaminate.op5_decontaminate,
+        "op6_near_dedup": near_dedup.op6_near_dedup,
         "op7_secrets": secrets.op7_secrets,
         "op8_mixing": mixing.op8_mixing,
         "op9_pii": pii.op9_pii,
