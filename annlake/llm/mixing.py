@@ -15,7 +15,7 @@ every used column are interchangeable. Reruns agree, as the order is a digest of
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import table
@@ -23,10 +23,17 @@ from .common import table
 WEIGHTS = (3, 1, 2)
 
 
+def word_count() -> Column:
+    return F.regexp_count(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+")).cast("long")
+
+
+def seeded(seed: int) -> Column:
+    """The documents' order: a digest of the seed and the doc_id."""
+    return F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))))
+
+
 def sizes(docs: DataFrame, seed: int) -> DataFrame:
-    words = F.regexp_count(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+")).cast("long")
-    rank = F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))))
-    return docs.select("doc_id", F.col("source").alias("src"), words.alias("size"), rank.alias("ord"))
+    return docs.select("doc_id", F.col("source").alias("src"), word_count().alias("size"), seeded(seed).alias("ord"))
 
 
 def targets(sized: DataFrame, share: tuple[int, int] = (3, 2), epochs: int = 2, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
@@ -63,8 +70,9 @@ def quotas(parties: DataFrame, group: list[str], key: str, claim: str, blocks: s
     return parties.join(seats, [*group, key], "left").withColumn("seats", F.coalesce("seats", F.lit(0)))
 
 
-def mix(docs: DataFrame, share=(3, 2), epochs: int = 2, weights=WEIGHTS, max_blocks: int = 1 << 16, min_block: int = 64, shard_docs: int = 20000, seed: int = 42) -> DataFrame:
-    """Per document: doc_id, src, size, source_size, target, taken."""
+def mix(docs: DataFrame, share=(3, 2), epochs: int = 2, weights=WEIGHTS, max_blocks: int = 1 << 16, min_block: int = 64, shard_docs: int = 2048, seed: int = 42) -> DataFrame:
+    """Per document: doc_id, ord, src, size, source_size, target, taken. A source has a shard for each ``shard_docs``
+    documents, but no more than an eighth of its blocks, so that the shards to rank are as bounded as the blocks."""
     sized = table(sizes(docs, seed), "sizes")
     t = targets(sized, share, epochs, weights)
     everything = Window.partitionBy(F.lit(0))
@@ -74,7 +82,8 @@ def mix(docs: DataFrame, share=(3, 2), epochs: int = 2, weights=WEIGHTS, max_blo
     t = t.withColumns({"cap": F.col("source_size") * epochs, "block": block})
     t = t.withColumn("blocks", F.round(want / F.col("block")).cast("long"))
     t = quotas(t, [], "no", "target", "blocks", "cap", "block")
-    t = t.withColumn("n_shards", (F.floor(F.col("n_docs") / shard_docs) + 1).cast("long"))
+    by_docs, by_blocks = F.floor(F.col("n_docs") / shard_docs) + 1, F.greatest(F.lit(1), F.floor(F.col("seats") / 8))
+    t = t.withColumn("n_shards", F.least(by_docs, by_blocks).cast("long"))
     kept = t.select("src", "no", "source_size", "target", "block", "n_shards", F.col("seats").alias("source_seats"))
     shard = F.conv(F.substring("ord", 1, 8), 16, 10).cast("long") % F.col("n_shards")
     placed = sized.join(kept.withColumnRenamed("src", "__s"), F.col("src").eqNullSafe(F.col("__s"))).drop("__s").withColumn("shard", shard)
@@ -87,7 +96,20 @@ def mix(docs: DataFrame, share=(3, 2), epochs: int = 2, weights=WEIGHTS, max_blo
     passes = F.floor(F.col("shard_take") / F.greatest(F.col("shard_size"), F.lit(1))).cast("long")
     rest = F.col("shard_take") - passes * F.col("shard_size")
     part = F.greatest(F.lit(0), F.least(F.col("size"), rest - (F.col("end") - F.col("size"))))
-    return d.select("doc_id", "src", "size", "source_size", "target", (passes * F.col("size") + part).cast("long").alias("taken"))
+    return d.select("doc_id", "ord", "src", "size", "source_size", "target", (passes * F.col("size") + part).cast("long").alias("taken"))
+
+
+def apply(docs: DataFrame, seed: int = 42, **options) -> DataFrame:
+    """``docs`` with size, source_size, target and taken. Rows that share doc_id, source and size are told apart by
+    nothing that the mix uses, so the sum of their shares is dealt to them alike."""
+    mixed = mix(docs, seed=seed, **options).groupBy("ord", "src", "size").agg(F.first("source_size").alias("source_size"), F.first("target").alias("target"), F.sum("taken").alias("sum"), F.count("*").alias("n"))
+    names = {c: f"__{c}" for c in mixed.columns}
+    mixed = mixed.withColumnsRenamed(names)
+    keyed = docs.withColumns({"__words": word_count(), "__key": seeded(seed)})
+    same = (F.col("__key") == F.col("__ord")) & F.col("source").eqNullSafe(F.col("__src")) & (F.col("__words") == F.col("__size"))
+    out = keyed.join(mixed, same)
+    added = {"size": F.col("__size"), "source_size": F.col("__source_size"), "target": F.col("__target"), "taken": F.floor(F.col("__sum") / F.col("__n")).cast("long")}
+    return out.select(*[c for c in docs.columns if c not in added], *[v.alias(k) for k, v in added.items()])
 
 
 def op8_mixing(spark, sf_dir: str) -> DataFrame:
@@ -116,7 +138,7 @@ c AS (SELECT *, round(sum(source_size) OVER () * 1.5::DOUBLE / block)::BIGINT AS
 cand AS (SELECT no, blocks, target, unnest(range(least(ceil(cap / block), blocks)::BIGINT)) AS k FROM c),
 won AS (SELECT no, row_number() OVER (ORDER BY target / (k * 2 + 1) DESC, no, k) AS r, blocks FROM cand),
 seats AS (SELECT no, count(*) AS source_seats FROM won WHERE r <= blocks GROUP BY no),
-s AS (SELECT c.*, coalesce(source_seats, 0) AS source_seats, n_docs // 20000 + 1 AS n_shards FROM c LEFT JOIN seats USING (no)),
+s AS (SELECT c.*, coalesce(source_seats, 0) AS source_seats, least(n_docs // 2048 + 1, greatest(1, coalesce(source_seats, 0) // 8)) AS n_shards FROM c LEFT JOIN seats USING (no)),
 placed AS (SELECT d.doc_id, d.size, d.ord, s.no, s.source_size, s.target, s.block, s.source_seats,
                   ('0x' || substr(ord, 1, 8))::BIGINT % s.n_shards AS shard
            FROM sized d JOIN s ON d.src IS NOT DISTINCT FROM s.src),

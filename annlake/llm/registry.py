@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontaminate, forest, line_dedup, mixing, near_dedup, pii, quality, secrets, substring_dedup
+from . import decontaminate, forest, html_extract, line_dedup, mixing, near_dedup, pii, quality, secrets, substring_dedup
 
 
 def queries():
     return {
         "op1_line_dedup": line_dedup.op1_line_dedup,
+        "op2_html_extract": html_extract.op2_html_extract,
         "op3_quality": quality.op3_quality,
         "op4_substring_dedup": substring_dedup.op4_substring_dedup,
         "op5_decontaminate": decontaminate.op5_decontaminate,
