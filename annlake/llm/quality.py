@@ -230,19 +230,27 @@ def _scorer(model, unknown, n_kept: int):
     return run
 
 
-def score(docs: DataFrame, model: DataFrame, kept: list[str], small_model: int = 4_000_000) -> DataFrame:
+class Model:
+    """A fitted model, ready to score: small ones are sent to the workers, once."""
+
+    def __init__(self, rows: DataFrame, small_model: int = 4_000_000):
+        self.rows, self.sent = rows, None
+        if rows.count() > small_model:
+            return
+        pdf = rows.where("ord > 0").select("gram", F.col("logp").cast("float"), F.col("back").cast("float")).toPandas()
+        unknown = {r["lang"]: float(r["logp"]) for r in rows.where("ord = 0").select("lang", "logp").collect()}  # a row per language
+        lookup = Lookup(pdf["gram"].to_numpy(np.int64).view(U64), pdf["logp"].to_numpy(), pdf["back"].to_numpy())
+        sc = rows.sparkSession.sparkContext
+        self.sent = sc.broadcast(lookup), sc.broadcast(unknown)
+
+
+def score(docs: DataFrame, model: Model, kept: list[str]) -> DataFrame:
     """The ``kept`` columns, __lang (null without a model), __n (n-grams scored) and __logp, row by row."""
-    if model.count() > small_model:
-        return score_by_join(docs, model, kept)
-    sc = docs.sparkSession.sparkContext
-    pdf = model.select("gram", "ord", "lang", "logp", "back").toPandas()
-    base = pdf[pdf["ord"] == 0]
-    rest = pdf[pdf["ord"] > 0]
-    lookup = Lookup(rest["gram"].to_numpy(np.int64).view(U64), rest["logp"].to_numpy(), rest["back"].to_numpy())
-    unknown = dict(zip(base["lang"], base["logp"].astype(float), strict=True))
+    if model.sent is None:
+        return score_by_join(docs, model.rows, kept)
     texts = docs.select(*kept, F.col("lang").cast("string").alias("__lang"), F.col("text").cast("string").alias("__text"))
     kinds = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in texts.schema.fields[: len(kept)])
-    return texts.mapInArrow(_scorer(sc.broadcast(lookup), sc.broadcast(unknown), len(kept)), f"{kinds}__lang string, __n bigint, __logp double")
+    return texts.mapInArrow(_scorer(*model.sent, len(kept)), f"{kinds}__lang string, __n bigint, __logp double")
 
 
 def _chains(batches):
@@ -285,7 +293,7 @@ def score_by_join(docs: DataFrame, model: DataFrame, kept: list[str]) -> DataFra
     return out.select(*kept, lang.alias("__lang"), F.coalesce("__n", F.lit(0)).cast("long").alias("__n"), F.coalesce("__logp", F.lit(0.0)).alias("__logp"))
 
 
-def fences(trusted: DataFrame, model: DataFrame, spread: float, least: float) -> DataFrame:
+def fences(trusted: DataFrame, model: Model, spread: float, least: float) -> DataFrame:
     """Per language the log perplexity from which on documents are rejected."""
     loss = score(trusted, model, []).where("__n > 0").select("__lang", F.try_divide(-F.col("__logp"), F.col("__n")).alias("loss"))
     q = loss.groupBy("__lang").agg(F.percentile_approx("loss", [0.5, 0.75], 10000).alias("q"))
@@ -297,7 +305,7 @@ def judge(docs: DataFrame, labels: DataFrame, kept: list[str], spread: float = S
     documents' median log perplexity plus ``spread`` times the distance to their upper quartile, ``least`` at least; a text of n n-grams is given NOISE / sqrt(n) more, as the mean
     of few n-grams scatters."""
     trusted = trusted_documents(docs.select("doc_id", "lang", "text"), labels)
-    model = fit(trusted)
+    model = Model(fit(trusted))
     fence = table(fences(trusted, model, spread, least), "fences")
     judged = score(docs, model, kept).join(F.broadcast(fence), "__lang", "left")  # a row per language of the model
     loss = F.try_divide(-F.col("__logp"), F.col("__n"))
