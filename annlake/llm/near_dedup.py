@@ -6,11 +6,12 @@ that is broadcast, and an upper bound of each shingle's own. K = 64 consistent s
 make its buckets.
 
 Texts with equal words are one node with many members. In every bucket nodes are first compared with the bucket's
-smallest node only (the leader they share most buckets with): the links found make first components. Then whatever
-still lies in one bucket but in different components is compared, in blocks of ``BLOCK`` nodes: all pairs across
-components, none within one, by their samples; pairs that may reach the threshold are verified on their full
-weighted sets. Links join components, by star contraction, without a cap on partners. So a bucket of n copies costs n
-rows, and no two nodes of a bucket stay apart without having been compared.
+smallest node only (the leader they share most buckets with): the links found make first components. Then, in rounds,
+each node that shares a bucket with another component is compared with the likeliest of a few random pivots there.
+Then whatever still lies in one bucket but in different components is compared, in blocks of ``BLOCK`` nodes: all
+pairs across components, none within one, by their samples; pairs that may reach the threshold are verified on their
+full weighted sets. Links join components, by star contraction, without a cap on partners. So a bucket of n near
+copies costs n rows a round, and no two nodes of a bucket stay apart without having been compared.
 
 A link means a weighted or a plain Jaccard similarity of ``least`` or more. The plain one is there as a group of
 thousands of near copies makes its own shingles common, which takes their weight away and leaves the edits'.
@@ -25,7 +26,6 @@ from __future__ import annotations
 from functools import lru_cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -186,23 +186,59 @@ def _node_hash(batches):
         yield pa.RecordBatch.from_arrays([pa.array(mix(ids.view(U64)).view(np.int64))], ["h"])
 
 
-def _compare(least: float):
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        one, two = pdf[pdf["side"] == 0], pdf[pdf["side"] == 1]
-        if not len(two):
-            two = one
-        sig = np.stack(two["sig"].to_list()) if len(two) else np.zeros((0, K), np.int32)
-        comps, nodes = two["label"].to_numpy(), two["node"].to_numpy()
-        out = []
-        for node, label, s in zip(one["node"].to_numpy(), one["label"].to_numpy(), one["sig"], strict=True):
-            same = (sig == s).mean(axis=1)
-            for i in np.flatnonzero((same >= least) & (comps != label)):
-                out.append((min(node, nodes[i]), max(node, nodes[i]), float(same[i])))
-        return pd.DataFrame(out, columns=["a", "b", "est"]).drop_duplicates(["a", "b"]).astype({"a": "int64", "b": "int64", "est": "float64"})
+def _compare(least: float, best: bool):
+    """Compares the nodes of side 0 with those of side 1 (side 0 if there are none) of each group, across components."""
+
+    def run(batches):
+        for batch in batches:
+            column = batch.column(0)
+            cut = column.offsets.to_numpy()
+            items = column.values
+            side, node, label = (items.field(i).to_numpy(zero_copy_only=False) for i in range(3))
+            sig = items.field(3).flatten().to_numpy().reshape(-1, K)
+            out: list[list[np.ndarray]] = [[], [], []]
+            for lo, hi in zip(cut[:-1], cut[1:], strict=True):
+                one = lo + np.flatnonzero(side[lo:hi] == 0)
+                two = lo + np.flatnonzero(side[lo:hi] == 1)
+                two = two if len(two) else one
+                for i in one:
+                    same = (sig[two] == sig[i]).mean(axis=1)
+                    same[label[two] == label[i]] = -1
+                    found = np.flatnonzero(same >= least)
+                    if best and len(found):
+                        found = found[[np.argmax(same[found])]]
+                    if len(found):
+                        out[0].append(np.full(len(found), node[i]))
+                        out[1].append(node[two[found]])
+                        out[2].append(same[found])
+            a, b, est = (np.concatenate(x) if x else np.zeros(0) for x in out)
+            yield pa.RecordBatch.from_arrays([pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64)), pa.array(est.astype(np.float64))], ["x", "y", "est"])
 
     return run
 
 
+def _met(dealt: DataFrame, by: list[str], least: float, best: bool) -> DataFrame:
+    """x, y, est of the groups ``by`` of dealt rows; the dealing keeps groups at a few times BLOCK rows."""
+    groups = dealt.groupBy(*by).agg(F.collect_list(F.struct("side", "node", "label", "sig")).alias("rows")).select("rows")
+    return groups.mapInArrow(_compare(least, best), "x bigint, y bigint, est double")
+
+
+def pivot_pairs(buckets: DataFrame, labels: DataFrame, signs: DataFrame, floor: float, seed: int, pivots: int = 8) -> DataFrame:
+    """a, b: for each node that shares a bucket with another component, the likeliest of up to ``pivots`` random nodes of
+    each of its buckets. A pair a node, whatever the buckets' sizes."""
+    rows = _with_labels(buckets, labels)
+    mixed = rows.groupBy("h").agg(F.min("label").alias("l0"), F.max("label").alias("l1"), F.count("*").alias("n")).where("l0 <> l1").select("h", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    rows = rows.join(mixed, "h")
+    order = F.xxhash64("node", F.lit(seed))
+    chosen = rows.groupBy("h", F.pmod(order, F.lit(pivots)).alias("slot")).agg(F.min(F.struct(order.alias("o"), "node", "label", "blocks")).alias("p"))
+    chosen = chosen.select("h", "p.node", "p.label", F.explode(F.sequence(F.lit(0), F.col("p.blocks") - 1)).alias("i"), F.lit(1).alias("side"))
+    own = rows.select("h", "node", "label", F.pmod(F.xxhash64("node", F.lit(11)), F.col("blocks")).cast("int").alias("i"), F.lit(0).alias("side"))
+    dealt = own.unionByName(chosen).join(signs.select(F.col("did").alias("node"), "sig"), "node")
+    found = _met(dealt, ["h", "i"], floor, True)
+    found = found.groupBy("x").agg(F.max_by("y", F.struct("est", -F.col("y"))).alias("y"))
+    return found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+
+
 def _with_labels(nodes: DataFrame, labels: DataFrame, name: str = "node") -> DataFrame:
     return nodes.join(labels.withColumnRenamed("node", name), name, "left").withColumn("label", F.coalesce("label", name))
 
@@ -229,14 +265,16 @@ def candidates(buckets: DataFrame, labels: DataFrame, signs: DataFrame, floor: f
         F.filter(F.transform(upto(F.col("rest_blocks")), lambda i: key(i, 1, r, 1)), lambda k: k["i"] < k["j"]),
     )
     dealt = rows.select("h", "node", "label", "sig", F.explode(F.when(is_main, of_main).otherwise(of_rest)).alias("k")).select("h", "k.i", "k.kind", "k.j", "k.side", "node", "label", "sig")
-    found = dealt.groupBy("h", "i", "kind", "j").applyInPandas(_compare(floor), "a bigint, b bigint, est double").distinct()
+    found = _met(dealt, ["h", "i", "kind", "j"], floor, False)
+    found = found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "est").distinct()
     la = labels.select(F.col("node").alias("a"), F.col("label").alias("la"))
     lb = labels.select(F.col("node").alias("b"), F.col("label").alias("lb"))
     return found.join(la, "a", "left").join(lb, "b", "left").select("a", "b", "est", F.coalesce("la", "a").alias("la"), F.coalesce("lb", "b").alias("lb"))
 
 
-def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.4) -> DataFrame:
-    """did, class_id for every non-null doc_id."""
+def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.6, pivot_floor: float = 0.4, rounds: int = 3) -> DataFrame:
+    """did, class_id for every non-null doc_id. ``floor``: of the 64 samples two texts of weighted similarity 0.8 agree
+    in under 0.6 with probability 1e-4; ``rounds`` of pivots come before the comparison of all that is left."""
     sc = docs.sparkSession.sparkContext
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("did"), F.col("text").cast("string").alias("text"))
     idf = sc.broadcast(idf_table(texts))
@@ -258,8 +296,15 @@ def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.4) -> DataFram
     stars = table(stars, "stars")
     links = table(verified(stars, texts, idf, least), "verified")
     labels = table(components(links), "labels")
-    # What shares a bucket across components: first the likeliest pair of each two components, then all others.
     buckets = buckets.select("h", "node")
+    for seed in range(rounds):  # pivots: a pair a node
+        more = table(pivot_pairs(buckets, labels, nodes, pivot_floor, seed).join(stars, ["a", "b"], "left_anti"), "pivots")
+        if more.isEmpty():
+            break
+        stars = table(stars.unionByName(more), "tried")
+        links = table(links.unionByName(verified(more, texts, idf, least)), "verified")
+        labels = table(components(links), "labels")
+    # What still shares a bucket across components: first the likeliest pair of each two components, then all others.
     pairs = table(candidates(buckets, labels, nodes, floor).join(stars, ["a", "b"], "left_anti"), "candidates")
     ends = [F.least("la", "lb"), F.greatest("la", "lb")]
     firsts = pairs.groupBy(ends[0].alias("x"), ends[1].alias("y")).agg(F.max_by(F.struct("a", "b"), F.struct("est", -F.col("a"), -F.col("b"))).alias("p")).select("p.a", "p.b")
