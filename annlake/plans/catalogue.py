@@ -52,7 +52,7 @@ SETTINGS = {"emb64": EMB, "emb192": WIDE, "text32": TEXT}
 class Lab:
     def __init__(self, spark: SparkSession, sf_dir: str, s: Setting):
         self.s, self.family, self.capacity, self.depth, self.strategy = s, s.family(), s.capacity, s.depth, s.strategy
-        self.vectors = scratch.write(src.vectors(spark, sf_dir, s.kind), "vectors")
+        self.vectors = scratch.write(src.vectors(spark, sf_dir, s.kind, lane=s.lane), "vectors")
         params = search.Params(s.tables, s.depth, s.capacity, s.strategy, s.lane)
         index = search.build_index(self.vectors, self.family, params)
         self.sigs = scratch.write(index.sigs, "sigs")
@@ -129,6 +129,8 @@ for _name, _kind in (("v1_vectors_emb64", "emb64"), ("v2_vectors_emb192", "emb19
     CATALOGUE[_name] = (lambda spark, sf, kind=_kind: _vector_rows(src.vectors(spark, sf, kind)), f"SELECT vec_id, list_sum(v)::BIGINT AS total, array_to_string(v, ',') AS vq FROM {vectors_sql(_kind)}")
 
 
+CATALOGUE["v3_vectors_text32_arrow"] = (lambda spark, sf: _vector_rows(src.vectors(spark, sf, "text32", lane="arrow")), CATALOGUE["v3_vectors_text32"][1])
+
 # --- families and signatures ---------------------------------------------------------------------------------------
 @entry("m1_family", f"SELECT table_id::INT AS table_id, fn_id::INT AS fn_id, b::BIGINT AS b, (unnest(range(len(a))))::INT AS position, unnest(a)::BIGINT AS coefficient FROM (VALUES {EMB.family().sql_values()}) t(table_id, fn_id, a, b)")
 def m1_family(spark, sf_dir):

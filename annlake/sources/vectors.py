@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,21 +34,45 @@ def emb192(spark: SparkSession, sf_dir: str) -> DataFrame:
     return v.join(shifted(1), "vec_id").join(shifted(2), "vec_id").select("vec_id", F.concat("vq", "v1", "v2").alias("vq"))
 
 
-def histogram(text: Column) -> Column:
-    """Shares of CHARS (letters in both cases) among them, in 10^-6."""
-    t = F.coalesce(text, F.lit(""))
+def histogram(rows: DataFrame, key: str, text: str) -> DataFrame:
+    """vec_id, vq: shares of CHARS (letters in both cases) among them, in 10^-6. Counts and their total are columns of
+    their own, so that neither is computed anew for every share."""
+    t = F.coalesce(F.col(text), F.lit(""))
 
     def count(c: str) -> Column:
-        n = F.length(t) - F.length(F.replace(t, F.lit(c), F.lit("")))
-        return n + F.length(t) - F.length(F.replace(t, F.lit(c.upper()), F.lit(""))) if c.isalpha() else n
-
-    counts = F.array(*[count(c).cast("bigint") for c in CHARS])
-    total = F.greatest(F.aggregate(counts, F.lit(0).cast("bigint"), lambda acc, x: acc + x), F.lit(1).cast("bigint"))
-    return F.transform(counts, lambda c: F.floor((c * 2000000 + total) / (total * 2)).cast("bigint"))
-
-
-def text32(spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id", text: str = "text") -> DataFrame:
-    return read(spark, sf_dir, table).select(F.col(key).alias("vec_id"), histogram(F.col(text)).alias("vq"))
+        n = F.length("t") - F.length(F.replace("t", F.lit(c), F.lit("")))
+        return n + F.length("t") - F.length(F.replace("t", F.lit(c.upper()), F.lit(""))) if c.isalpha() else n
+
+    counted = rows.select(F.col(key).alias("vec_id"), t.alias("t")).select("vec_id", F.array(*[count(c).cast("bigint") for c in CHARS]).alias("counts"))
+    counted = counted.withColumn("total", F.greatest(F.aggregate("counts", F.lit(0).cast("bigint"), lambda acc, x: acc + x), F.lit(1).cast("bigint")))
+    return counted.select("vec_id", F.expr("transform(counts, c -> (c * 2000000 + total) div (total * 2))").alias("vq"))
+
+
+def _bins(batches):
+    place = np.full(256, len(CHARS), np.int64)
+    for i, c in enumerate(CHARS):
+        place[ord(c)] = place[ord(c.upper())] = i
+    width = len(CHARS) + 1
+    for batch in batches:
+        column = pa.compute.fill_null(batch.column(1).cast(pa.large_string()), "")
+        offsets = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
+        data = column.buffers()[2]
+        raw = np.frombuffer(data, np.uint8)[offsets[0] : offsets[-1]] if data is not None else np.zeros(0, np.uint8)
+        doc = np.repeat(np.arange(len(column)), np.diff(offsets))
+        counts = np.bincount(doc * width + place[raw], minlength=len(column) * width).reshape(-1, width)[:, :-1]
+        total = np.maximum(counts.sum(1, keepdims=True), 1)
+        shares = (counts * 2000000 + total) // (total * 2)
+        cut = pa.array(np.arange(0, shares.size + 1, len(CHARS), dtype=np.int32))
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(cut, pa.array(shares.ravel()))], ["vec_id", "vq"])
+
+
+def text32(spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id", text: str = "text", lane: str = "expr") -> DataFrame:
+    """Histograms of a table's texts. ``arrow`` counts bytes in one pass (UTF-8's other bytes never equal ASCII); both
+    lanes give equal rows."""
+    rows = read(spark, sf_dir, table)
+    if lane == "arrow":
+        return rows.select(F.col(key).cast("long").alias("vec_id"), F.col(text).cast("string").alias("t")).mapInArrow(_bins, "vec_id bigint, vq array<bigint>")
+    return histogram(rows, key, text)
 
 
 def with_noise(base: DataFrame, times: int, dim: int) -> DataFrame:
@@ -73,9 +100,9 @@ def customer(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.crossJoin(F.broadcast(ends)).select(F.col("c_custkey").alias("vec_id"), F.array(*scaled).alias("vq"), F.col("c_nationkey").alias("nation"))
 
 
-def vectors(spark: SparkSession, sf_dir: str, kind: str, noise: int = 0) -> DataFrame:
+def vectors(spark: SparkSession, sf_dir: str, kind: str, noise: int = 0, lane: str = "expr") -> DataFrame:
     """VectorFrame by name; ``noise`` = k grows it to k times its size."""
-    makers = {"emb64": emb64, "emb192": emb192, "text32": text32, "customer": customer}
+    makers = {"emb64": emb64, "emb192": emb192, "text32": lambda spark, sf_dir: text32(spark, sf_dir, lane=lane), "customer": customer}
     if kind == "noise32":
         return with_noise(text32(spark, sf_dir), noise or 3, 32)
     if kind not in makers:
