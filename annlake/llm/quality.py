@@ -225,7 +225,7 @@ def _scorer(model, unknown, n_kept: int):
                 logp = np.bincount(doc, weights=total, minlength=part.num_rows)
                 known = pa.array([x if x in missing else None for x in langs], pa.string())
                 names = [*part.schema.names[:n_kept], "__lang", "__n", "__logp"]
-                yield pa.RecordBatch.from_arrays([*part.columns[:n_kept], known, pa.array(n.astype(np.int64)), pa.array(logp)], names)
+                yield pa.RecordBatch.from_arrays([*part.columns[:n_kept], known, pa.array(n.astype(np.int64)), pa.array(logp.astype(np.float64))], names)
 
     return run
 
