@@ -460,3 +460,150 @@ def x15_duplicates(spark, sf_dir):
 
 
 CATALOGUE["x15_duplicates"] = (x15_duplicates, replace(oracle(TEXT), vectors=_DUPLICATES).sql("SELECT table_id, bucket_key, depth, n_vectors, n_pages FROM bkt@"))
+
+
+# --- applications --------------------------------------------------------------------------------------------------
+def x16_contamination(spark, sf_dir):
+    """Benchmark texts as foreign queries: their three nearest documents among the candidates."""
+    x = lab(spark, sf_dir, TEXT)
+    q = scratch.write(src.text32(spark, sf_dir, "benchmark", "item_id").select(F.col("vec_id").alias("query_id"), "vq"), "foreign")
+    return search.knn(x.index, q, 3, TEXT.probes, "adaptive", "enumerate").results
+
+
+def _foreign_sql() -> str:
+    o = oracle(TEXT)
+    v = f"(SELECT vec_id, v FROM {vectors_sql('text32')} UNION ALL SELECT vec_id + 2000000000, v FROM {histogram_sql('benchmark', 'item_id', 'text')})"
+    o = replace(o, vectors=v)
+    text = o.sql("""SELECT query_id - 2000000000 AS query_id, rank::INT AS rank, vec_id, dist_sq FROM (
+  SELECT query_id, vec_id, dist_sq, row_number() OVER (PARTITION BY query_id ORDER BY dist_sq, vec_id) AS rank FROM cand@ JOIN pair@ USING (query_id, vec_id) WHERE mode = 'adaptive' AND vec_id < 2000000000) WHERE rank <= 3""")
+    # Only documents are indexed; only the benchmark asks.
+    text = text.replace("fullc AS (SELECT table_id, sig_key, count(*) AS n_full FROM sig GROUP", "fullc AS (SELECT table_id, sig_key, count(*) AS n_full FROM sig WHERE vec_id < 2000000000 GROUP")
+    return text.replace(f"ORDER BY (vec_id * 7919) % (SELECT count(*) FROM vec), vec_id LIMIT {TEXT.queries}", "WHERE vec_id >= 2000000000")
+
+
+CATALOGUE["x16_contamination"] = (x16_contamination, _foreign_sql())
+_VOTE = "SELECT label, predicted, count(*) AS n FROM (SELECT k.query_id, any_value(own.{c}) AS label, first(e.{c} ORDER BY e.n DESC, e.{c}) AS predicted FROM knn@ k JOIN {t} own ON own.{i} = k.query_id JOIN (SELECT query_id, {c}, count(*) AS n FROM knn@ JOIN {t} ON {i} = vec_id WHERE mode = 'adaptive' AND vec_id <> query_id GROUP BY query_id, {c}) e ON e.query_id = k.query_id WHERE mode = 'adaptive' GROUP BY k.query_id) GROUP BY label, predicted"
+
+
+def _vote(table: str, key: str, column: str, s: Setting):
+    def run(spark, sf_dir):
+        x = lab(spark, sf_dir, s)
+        labels = src.read(spark, sf_dir, table).select(F.col(key).alias("vec_id"), F.col(column).alias("label"))
+        votes = x.run("adaptive").results.where("vec_id <> query_id").join(labels, "vec_id").groupBy("query_id", "label").agg(F.count("*").alias("n"))
+        won = votes.groupBy("query_id").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("predicted"))
+        own = labels.withColumnRenamed("vec_id", "query_id")
+        return won.join(own, "query_id").groupBy("label", "predicted").agg(F.count("*").alias("n"))
+
+    return run
+
+
+CATALOGUE["x17_label_vote"] = (_vote("embeddings", "vec_id", "label", EMB), oracle(EMB).sql(_VOTE.format(c="label", t="embeddings", i="vec_id").replace("ON vec_id = vec_id", "USING (vec_id)")))
+CATALOGUE["x17_quality_vote"] = (_vote("labels", "doc_id", "quality", TEXT), oracle(TEXT).sql(_VOTE.format(c="quality", t="labels", i="doc_id")))
+
+
+@entry("x18_filtered_nation", f"""WITH v AS (SELECT * FROM {vectors_sql('customer')}), a AS (SELECT v.* FROM v JOIN nation ON n_nationkey = nation JOIN region ON r_regionkey = n_regionkey WHERE r_name = 'ASIA'),
+d AS (SELECT q.vec_id AS query_id, a.vec_id, list_sum([(q.v[i] - a.v[i]) * (q.v[i] - a.v[i]) FOR i IN range(1, 7)])::BIGINT AS dist_sq FROM v q, a WHERE q.vec_id % 50 = 0)
+SELECT query_id, rank::INT AS rank, vec_id, dist_sq FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist_sq, vec_id) AS rank FROM d) WHERE rank <= 5""")
+def x18_filtered_nation(spark, sf_dir):
+    """The five customers of a region nearest to each stated one (ids divisible by 50)."""
+    v = src.customer(spark, sf_dir)
+    nations = src.read(spark, sf_dir, "nation").join(src.read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey")).where("r_name = 'ASIA'").select(F.col("n_nationkey").alias("nation"))
+    return search.exact(v.join(F.broadcast(nations), "nation"), v.where("vec_id % 50 = 0").select(F.col("vec_id").alias("query_id"), "vq"), 5)  # 25 nations at most
+
+
+CATALOGUE["x19_text_self_join"] = (
+    lambda spark, sf: search.self_join(lab(spark, sf, TEXT).index, 50_000_000),
+    oracle(TEXT).sql(""", pr AS (SELECT DISTINCT a.vec_id AS id_a, b.vec_id AS id_b FROM held@ a JOIN held@ b ON a.table_id = b.table_id AND a.bucket_key = b.bucket_key AND a.vec_id < b.vec_id WHERE a.mode = 'adaptive' AND b.mode = 'adaptive')
+SELECT id_a, id_b, sum((x.x - y.x) * (x.x - y.x))::BIGINT AS dist_sq FROM pr JOIN elem@ x ON x.vec_id = id_a JOIN elem@ y ON y.vec_id = id_b AND x.pos = y.pos GROUP BY id_a, id_b HAVING sum((x.x - y.x) * (x.x - y.x)) <= 50000000"""),
+)
+
+# --- operators around ----------------------------------------------------------------------------------------------
+CATALOGUE["p3_validate"] = (lambda spark, sf: search.validate(lab(spark, sf, EMB).vectors, 64).agg(F.count("vq").alias("n")), "SELECT count(*) AS n FROM embeddings")
+CATALOGUE["p4_query_sample"] = (both(lambda x: x.queries.select("query_id")), both_sql("SELECT $kind, query_id FROM qs@"))
+CATALOGUE["f3_distances"] = (
+    lambda spark, sf: lab(spark, sf, EMB).queries.alias("a").join(lab(spark, sf, EMB).queries.alias("b"), F.col("a.query_id") < F.col("b.query_id")).select(F.col("a.query_id").alias("id_a"), F.col("b.query_id").alias("id_b"), distance.l2_squared(F.col("a.vq"), F.col("b.vq")).alias("l2"), distance.l1(F.col("a.vq"), F.col("b.vq")).alias("l1"), distance.dot(F.col("a.vq"), F.col("b.vq")).alias("dot")),
+    oracle(EMB).sql("SELECT a.query_id AS id_a, b.query_id AS id_b, sum((x.x - y.x) * (x.x - y.x))::BIGINT AS l2, sum(abs(x.x - y.x))::BIGINT AS l1, sum(x.x * y.x)::BIGINT AS dot FROM qs@ a JOIN qs@ b ON a.query_id < b.query_id JOIN elem@ x ON x.vec_id = a.query_id JOIN elem@ y ON y.vec_id = b.query_id AND x.pos = y.pos GROUP BY a.query_id, b.query_id"),
+)
+
+
+@entry("f5_event_windows", "SELECT user_id, strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS n, count(DISTINCT event_type) AS types FROM events GROUP BY user_id, day")
+def f5_event_windows(spark, sf_dir):
+    e = src.read(spark, sf_dir, "events")
+    return e.groupBy("user_id", F.date_format(F.date_trunc("day", "ts"), "yyyy-MM-dd").alias("day")).agg(F.count("*").alias("n"), F.count_distinct("event_type").alias("types"))
+
+
+@entry("j8_event_interval", "SELECT a.event_id AS id_a, b.event_id AS id_b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR")
+def j8_event_interval(spark, sf_dir):
+    e = src.read(spark, sf_dir, "events").select("event_id", "user_id", "ts")
+    a, b = e.alias("a"), e.alias("b")
+    near = (F.col("a.user_id") == F.col("b.user_id")) & (F.col("b.ts") > F.col("a.ts")) & (F.col("b.ts") <= F.col("a.ts") + F.expr("INTERVAL 6 HOURS"))
+    return a.join(b, near).select(F.col("a.event_id").alias("id_a"), F.col("b.event_id").alias("id_b"))
+
+
+@entry("q1_subqueries", "SELECT c_custkey, c_acctbal FROM customer c WHERE c_acctbal > (SELECT avg(c_acctbal) FROM customer d WHERE d.c_nationkey = c.c_nationkey) AND EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey) AND c_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey = 2)")
+def q1_subqueries(spark, sf_dir):
+    for t in ("customer", "orders", "nation"):
+        src.read(spark, sf_dir, t).createOrReplaceTempView(f"ann_{t}")
+    return spark.sql("SELECT c_custkey, c_acctbal FROM ann_customer c WHERE c_acctbal > (SELECT avg(c_acctbal) FROM ann_customer d WHERE d.c_nationkey = c.c_nationkey) AND EXISTS (SELECT 1 FROM ann_orders WHERE o_custkey = c_custkey) AND c_nationkey IN (SELECT n_nationkey FROM ann_nation WHERE n_regionkey = 2)")
+
+
+def g6_sketch_sizes(spark, sf_dir):
+    from annlake.operators import sizing
+
+    return sizing.sketches(lab(spark, sf_dir, TEXT).sigs, TEXT.depth)
+
+
+def s_storage_roundtrip(spark, sf_dir):
+    """Buckets of an index that was stored and read again."""
+    import uuid
+
+    from annlake.operators import storage
+
+    x = lab(spark, sf_dir, EMB)
+    path = storage.save(x.index, f"{scratch.shared_dir(spark)}/index-{uuid.uuid4().hex}")
+    return _bucket_rows(storage.load(spark, path).directory, EMB.capacity)
+
+
+CATALOGUE["g6_sketch_sizes"] = (g6_sketch_sizes, None)
+CATALOGUE["s_storage_roundtrip"] = (s_storage_roundtrip, oracle(EMB).sql("SELECT table_id, bucket_key, depth, n_vectors, n_pages FROM bkt@"))
+
+
+def b5_spark_brp(spark, sf_dir):
+    from annlake.operators import baselines
+
+    x = lab(spark, sf_dir, TEXT)
+    return baselines.mllib_brp(x.vectors, x.queries, 20, 0.05, 3, 0.05)
+
+
+def m9a_stream_insert(spark, sf_dir):
+    """Vectors streamed in from files, one a micro-batch: the buckets equal the bulk build's."""
+    import uuid
+
+    from annlake.streaming import inserts
+
+    x = lab(spark, sf_dir, EMB)
+    base = f"{scratch.shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    x.vectors.select("vec_id", "vq").repartition(3).write.parquet(f"{base}/in")
+    stream = spark.readStream.schema("vec_id bigint, vq array<bigint>").option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    inserts.insert_stream(stream, x.family, x.index.params, f"{base}/checkpoint", f"{base}/out").awaitTermination()
+    return _bucket_rows(inserts.current(spark, x.family, x.index.params, f"{base}/out").directory, EMB.capacity)
+
+
+def t1_stream_windows(spark, sf_dir):
+    """Daily features of a file stream, through the watermark, into a table."""
+    import uuid
+
+    from annlake.streaming import inserts
+
+    base = f"{scratch.shared_dir(spark)}/features-{uuid.uuid4().hex}"
+    events = src.read(spark, sf_dir, "events")
+    events.write.parquet(f"{base}/in")
+    stream = spark.readStream.schema(events.schema).parquet(f"{base}/in")
+    out = inserts.features(stream)
+    out.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/checkpoint").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(out.schema).parquet(f"{base}/out")
+
+
+CATALOGUE["b5_spark_brp"] = (b5_spark_brp, None)
+CATALOGUE["m9a_stream_insert"] = (m9a_stream_insert, oracle(EMB).sql("SELECT table_id, bucket_key, depth, n_vectors, n_pages FROM bkt@"))
+CATALOGUE["t1_stream_windows"] = (t1_stream_windows, None)
