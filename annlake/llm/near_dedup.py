@@ -10,7 +10,7 @@ smallest node only (the leader they share most buckets with): the links found ma
 each node that shares a bucket with another component is compared with the likeliest of a few random pivots there.
 Then whatever still lies in one bucket but in different components is compared, in blocks of ``BLOCK`` nodes: all
 pairs across components, none within one, by their samples; pairs that may reach the threshold are verified on their
-full weighted sets. Links join components, by star contraction, without a cap on partners. So a bucket of n near
+full weighted sets inside the block. Links join components, by star contraction, without a cap on partners. So a bucket of n near
 copies costs n rows a round, and no two nodes of a bucket stay apart without having been compared.
 
 A link means a weighted or a plain Jaccard similarity of ``least`` or more. The plain one is there as a group of
@@ -168,14 +168,18 @@ def _verify(idf, least):
     return run
 
 
+def vectors_of(nodes: DataFrame, texts: DataFrame, bits: int = 25) -> DataFrame:
+    """did, vec of the given documents."""
+    wanted = nodes.sparkSession.sparkContext.broadcast(_bitmap(nodes.mapInArrow(_node_hash, "h bigint"), bits))
+    vecs = texts.mapInArrow(_vectors(wanted, bits), "did bigint, vec binary").join(nodes, "did", "left_semi")
+    return table(vecs.dropDuplicates(["did"]), "vectors")
+
+
 def verified(pairs: DataFrame, texts: DataFrame, idf, least: float, bits: int = 25) -> DataFrame:
     """The pairs (a, b) of documents whose similarity is ``least`` or more. Vectors are made for the pairs' documents
     only: a bitmap of fixed size tells most others."""
     pairs = table(pairs.select("a", "b"), "pairs")
-    nodes = pairs.select(F.col("a").alias("did")).unionByName(pairs.select(F.col("b").alias("did"))).distinct()
-    wanted = pairs.sparkSession.sparkContext.broadcast(_bitmap(nodes.mapInArrow(_node_hash, "h bigint"), bits))
-    vecs = texts.mapInArrow(_vectors(wanted, bits), "did bigint, vec binary").join(nodes, "did", "left_semi")
-    vecs = table(vecs.dropDuplicates(["did"]), "vectors")
+    vecs = vectors_of(pairs.select(F.col("a").alias("did")).unionByName(pairs.select(F.col("b").alias("did"))).distinct(), texts, bits)
     both = pairs.join(vecs.select(F.col("did").alias("a"), F.col("vec").alias("va")), "a").join(vecs.select(F.col("did").alias("b"), F.col("vec").alias("vb")), "b")
     return both.select("a", "b", "va", "vb").mapInArrow(_verify(idf, least), "a bigint, b bigint")
 
@@ -186,8 +190,8 @@ def _node_hash(batches):
         yield pa.RecordBatch.from_arrays([pa.array(mix(ids.view(U64)).view(np.int64))], ["h"])
 
 
-def _compare(least: float, best: bool):
-    """Compares the nodes of side 0 with those of side 1 (side 0 if there are none) of each group, across components."""
+def _compare(least: float):
+    """The likeliest node of side 1 for each of side 0, across components."""
 
     def run(batches):
         for batch in batches:
@@ -196,33 +200,23 @@ def _compare(least: float, best: bool):
             items = column.values
             side, node, label = (items.field(i).to_numpy(zero_copy_only=False) for i in range(3))
             sig = items.field(3).flatten().to_numpy().reshape(-1, K)
-            out: list[list[np.ndarray]] = [[], [], []]
+            out: list[list] = [[], [], []]
             for lo, hi in zip(cut[:-1], cut[1:], strict=True):
                 one = lo + np.flatnonzero(side[lo:hi] == 0)
                 two = lo + np.flatnonzero(side[lo:hi] == 1)
-                two = two if len(two) else one
-                for i in one:
+                for i in one if len(two) else ():
                     same = (sig[two] == sig[i]).mean(axis=1)
                     same[label[two] == label[i]] = -1
-                    found = np.flatnonzero(same >= least)
-                    if best and len(found):
-                        found = found[[np.argmax(same[found])]]
-                    if len(found):
-                        out[0].append(np.full(len(found), node[i]))
-                        out[1].append(node[two[found]])
-                        out[2].append(same[found])
-            a, b, est = (np.concatenate(x) if x else np.zeros(0) for x in out)
-            yield pa.RecordBatch.from_arrays([pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64)), pa.array(est.astype(np.float64))], ["x", "y", "est"])
+                    at = int(np.argmax(same))
+                    if same[at] >= least:
+                        out[0].append(int(node[i]))
+                        out[1].append(int(node[two[at]]))
+                        out[2].append(float(same[at]))
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.float64())], ["x", "y", "est"])
 
     return run
 
 
-def _met(dealt: DataFrame, by: list[str], least: float, best: bool) -> DataFrame:
-    """x, y, est of the groups ``by`` of dealt rows; the dealing keeps groups at a few times BLOCK rows."""
-    groups = dealt.groupBy(*by).agg(F.collect_list(F.struct("side", "node", "label", "sig")).alias("rows")).select("rows")
-    return groups.mapInArrow(_compare(least, best), "x bigint, y bigint, est double")
-
-
 def pivot_pairs(buckets: DataFrame, labels: DataFrame, signs: DataFrame, floor: float, seed: int, pivots: int = 8) -> DataFrame:
     """a, b: for each node that shares a bucket with another component, the likeliest of up to ``pivots`` random nodes of
     each of its buckets. A pair a node, whatever the buckets' sizes."""
@@ -234,7 +228,8 @@ def pivot_pairs(buckets: DataFrame, labels: DataFrame, signs: DataFrame, floor:
     chosen = chosen.select("h", "p.node", "p.label", F.explode(F.sequence(F.lit(0), F.col("p.blocks") - 1)).alias("i"), F.lit(1).alias("side"))
     own = rows.select("h", "node", "label", F.pmod(F.xxhash64("node", F.lit(11)), F.col("blocks")).cast("int").alias("i"), F.lit(0).alias("side"))
     dealt = own.unionByName(chosen).join(signs.select(F.col("did").alias("node"), "sig"), "node")
-    found = _met(dealt, ["h", "i"], floor, True)
+    groups = dealt.groupBy("h", "i").agg(F.collect_list(F.struct("side", "node", "label", "sig")).alias("rows")).select("rows")
+    found = groups.mapInArrow(_compare(floor), "x bigint, y bigint, est double")
     found = found.groupBy("x").agg(F.max_by("y", F.struct("est", -F.col("y"))).alias("y"))
     return found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
@@ -243,14 +238,54 @@ def _with_labels(nodes: DataFrame, labels: DataFrame, name: str = "node") -> Dat
     return nodes.join(labels.withColumnRenamed("node", name), name, "left").withColumn("label", F.coalesce("label", name))
 
 
-def candidates(buckets: DataFrame, labels: DataFrame, signs: DataFrame, floor: float) -> DataFrame:
-    """Pairs (a, b, est, la, lb) that share a bucket, lie in different components and agree in ``floor`` of their samples."""
+def _join_blocks(idf, least: float, floor: float):
+    """Verified links across components in each group, one for each two components of the group at most."""
+
+    def run(batches):
+        for batch in batches:
+            column, bands = batch.column(0), batch.column(1).to_numpy()
+            cut = column.offsets.to_numpy()
+            items = column.values
+            side, node, label = (items.field(i).to_numpy(zero_copy_only=False) for i in range(3))
+            sig = items.field(3).flatten().to_numpy().reshape(-1, BANDS, K // BANDS)
+            vecs = items.field(4)
+            out: list[tuple[int, int]] = []
+            for lo, hi, band in zip(cut[:-1], cut[1:], bands, strict=True):
+                root: dict[int, int] = {}
+
+                def find(x, root=root):
+                    while root.get(x, x) != x:
+                        x = root[x]
+                    return x
+
+                one = lo + np.flatnonzero(side[lo:hi] == 0)
+                two = lo + np.flatnonzero(side[lo:hi] == 1)
+                two = two if len(two) else one
+                for i in one:
+                    same = sig[two] == sig[i]
+                    likely = same.mean(axis=(1, 2)) >= floor
+                    # Two nodes are compared in the first band that they share, and nowhere else.
+                    likely &= (label[two] != label[i]) & (same.all(axis=2).argmax(axis=1) == band)
+                    for j in two[likely]:
+                        x, y = find(label[i]), find(label[j])
+                        if x != y and max(similarity(vecs[int(i)].as_py(), vecs[int(j)].as_py(), idf.value)) >= least:
+                            root[max(x, y)] = min(x, y)
+                            out.append((int(node[i]), int(node[j])))
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
+
+    return run
+
+
+def remaining_links(buckets: DataFrame, labels: DataFrame, signs: DataFrame, texts: DataFrame, idf, least: float, floor: float) -> DataFrame:
+    """Links (a, b) between nodes that share a bucket and lie in different components. Blocks of the bucket's largest
+    component (side 1) meet blocks of the others, which also meet each other; the dealing is by a hash, so blocks are of
+    about BLOCK nodes, whatever the bucket. Only links leave the blocks, not pairs."""
     rows = _with_labels(buckets, labels)
     by_label = rows.groupBy("h", "label").agg(F.count("*").alias("n"))
     mixed = by_label.groupBy("h").agg(F.count("*").alias("parts"), F.max_by("label", F.struct("n", "label")).alias("main"), F.sum("n").alias("all"), F.max("n").alias("n_main")).where("parts > 1")
-    rows = rows.join(mixed, "h").join(signs.select(F.col("did").alias("node"), "sig"), "node")
-    # Blocks of the largest component (side 1) and of the others (both sides); the dealing is by a hash, so blocks are
-    # of about BLOCK nodes, whatever the bucket.
+    rows = table(rows.join(mixed, "h"), "mixed")
+    nodes = rows.select(F.col("node").alias("did")).distinct()
+    rows = rows.join(signs.select(F.col("did").alias("node"), "sig"), "node").join(vectors_of(nodes, texts).select(F.col("did").alias("node"), "vec"), "node")
     rows = rows.withColumns({"rest_blocks": F.ceil((F.col("all") - F.col("n_main")) / BLOCK).cast("int"), "main_blocks": F.ceil(F.col("n_main") / BLOCK).cast("int")})
     mine = lambda n: F.pmod(F.xxhash64("node", F.lit(11)), n).cast("int")
     is_main = F.col("label") == F.col("main")
@@ -264,15 +299,12 @@ def candidates(buckets: DataFrame, labels: DataFrame, signs: DataFrame, floor: f
         F.transform(F.sequence(r, F.col("rest_blocks") - 1), lambda j: key(r, 1, j, 0)),
         F.filter(F.transform(upto(F.col("rest_blocks")), lambda i: key(i, 1, r, 1)), lambda k: k["i"] < k["j"]),
     )
-    dealt = rows.select("h", "node", "label", "sig", F.explode(F.when(is_main, of_main).otherwise(of_rest)).alias("k")).select("h", "k.i", "k.kind", "k.j", "k.side", "node", "label", "sig")
-    found = _met(dealt, ["h", "i", "kind", "j"], floor, False)
-    found = found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "est").distinct()
-    la = labels.select(F.col("node").alias("a"), F.col("label").alias("la"))
-    lb = labels.select(F.col("node").alias("b"), F.col("label").alias("lb"))
-    return found.join(la, "a", "left").join(lb, "b", "left").select("a", "b", "est", F.coalesce("la", "a").alias("la"), F.coalesce("lb", "b").alias("lb"))
+    dealt = rows.select("h", "band", "node", "label", "sig", "vec", F.explode(F.when(is_main, of_main).otherwise(of_rest)).alias("k")).select("h", "band", "k.i", "k.kind", "k.j", "k.side", "node", "label", "sig", "vec")
+    groups = dealt.groupBy("h", "i", "kind", "j").agg(F.collect_list(F.struct("side", "node", "label", "sig", "vec")).alias("rows"), F.first("band").alias("band"))
+    return groups.select("rows", "band").mapInArrow(_join_blocks(idf, least, floor), "a bigint, b bigint")
 
 
-def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.6, pivot_floor: float = 0.4, rounds: int = 3) -> DataFrame:
+def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.6, pivot_floor: float = 0.4, rounds: int = 2) -> DataFrame:
     """did, class_id for every non-null doc_id. ``floor``: of the 64 samples two texts of weighted similarity 0.8 agree
     in under 0.6 with probability 1e-4; ``rounds`` of pivots come before the comparison of all that is left."""
     sc = docs.sparkSession.sparkContext
@@ -287,7 +319,7 @@ def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.6, pivot_floor
     nodes = table(worded.join(heads.select("t1", "t2", "head"), ["t1", "t2"]).where("did = head").select("did", "sig").dropDuplicates(["did"]), "nodes")
     per = K // BANDS
     bands = F.array(*[F.xxhash64(F.lit(b), *[F.col("sig")[b * per + i] for i in range(per)]) for b in range(BANDS)])
-    rows = nodes.select(F.col("did").alias("node"), F.explode(bands).alias("h"))
+    rows = nodes.select(F.col("did").alias("node"), F.posexplode(bands).alias("band", "h"))
     shared = rows.groupBy("h").agg(F.count("*").alias("n"), F.min("node").alias("leader")).where("n > 1")
     buckets = table(rows.join(shared.select("h", "leader"), "h"), "buckets")
     # First links: each node and the leader with which it shares most buckets.
@@ -296,7 +328,7 @@ def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.6, pivot_floor
     stars = table(stars, "stars")
     links = table(verified(stars, texts, idf, least), "verified")
     labels = table(components(links), "labels")
-    buckets = buckets.select("h", "node")
+    buckets = buckets.select("h", "band", "node")
     for seed in range(rounds):  # pivots: a pair a node
         more = table(pivot_pairs(buckets, labels, nodes, pivot_floor, seed).join(stars, ["a", "b"], "left_anti"), "pivots")
         if more.isEmpty():
@@ -304,17 +336,8 @@ def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.6, pivot_floor
         stars = table(stars.unionByName(more), "tried")
         links = table(links.unionByName(verified(more, texts, idf, least)), "verified")
         labels = table(components(links), "labels")
-    # What still shares a bucket across components: first the likeliest pair of each two components, then all others.
-    pairs = table(candidates(buckets, labels, nodes, floor).join(stars, ["a", "b"], "left_anti"), "candidates")
-    ends = [F.least("la", "lb"), F.greatest("la", "lb")]
-    firsts = pairs.groupBy(ends[0].alias("x"), ends[1].alias("y")).agg(F.max_by(F.struct("a", "b"), F.struct("est", -F.col("a"), -F.col("b"))).alias("p")).select("p.a", "p.b")
-    firsts = table(firsts, "firsts")
-    links = table(links.unionByName(verified(firsts, texts, idf, least)), "verified")
-    labels = table(components(links), "labels")
-    rest = pairs.select("a", "b").join(firsts, ["a", "b"], "left_anti")
-    rest = rest.join(labels.select(F.col("node").alias("a"), F.col("label").alias("la")), "a", "left").join(labels.select(F.col("node").alias("b"), F.col("label").alias("lb")), "b", "left")
-    rest = rest.where(F.coalesce("la", "a") != F.coalesce("lb", "b")).select("a", "b")
-    links = links.unionByName(verified(rest, texts, idf, least)).unionByName(members)
+    # What still shares a bucket across components.
+    links = links.unionByName(remaining_links(buckets, labels, nodes, texts, idf, least, floor)).unionByName(members)
     labels = components(links)
     return texts.select("did").distinct().join(labels.withColumnRenamed("node", "did"), "did", "left").select("did", F.coalesce("label", "did").alias("class_id"))
 
