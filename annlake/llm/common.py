@@ -72,10 +72,10 @@ def row_id() -> Column:
     return F.xxhash64(text_of())
 
 
-def slices(batch: pa.RecordBatch, column: str, limit: int = 1 << 21):
+def slices(batch: pa.RecordBatch, column: str | int, limit: int = 1 << 19):
     """Cuts a batch into pieces of about ``limit`` text bytes: bounds the memory of vectorised kernels. A longer
     text is a piece of its own."""
-    col = batch.column(batch.schema.get_field_index(column))
+    col = batch.column(column)
     sizes = pa.compute.fill_null(pa.compute.binary_length(col), 0).to_pylist()
     start = total = 0
     for i, n in enumerate(sizes):
@@ -85,3 +85,4 @@ def slices(batch: pa.RecordBatch, column: str, limit: int = 1 << 21):
         total += n
     if start < len(sizes):
         yield batch.slice(start, len(sizes) - start)
+    pa.default_memory_pool().release_unused()

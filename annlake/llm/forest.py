@@ -21,7 +21,6 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -72,8 +71,10 @@ class Forest:
             yield mask
 
 
-def best(qids: np.ndarray, queries: np.ndarray, ids: np.ndarray, vectors: np.ndarray, k: int, trees: int, bits: int, share: float, seed: int) -> pd.DataFrame:
-    """The k best of one block for each query of another."""
+def best(qids: np.ndarray, queries: np.ndarray, ids: np.ndarray, vectors: np.ndarray, k: int, trees: int, bits: int, share: float, seed: int):
+    """The k best of one block for each query of another, as a pandas frame."""
+    import pandas as pd  # only where this runs: other queries' drivers do without
+
     order = np.argsort(ids, kind="stable")
     ids, vectors = ids[order], vectors[order]
     distinct, which = np.unique(vectors, axis=0, return_inverse=True)
@@ -110,7 +111,9 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 20, trees: int = 32, bi
     left = vectors.select("vec_id", "v", deal("vec_id", n_blocks).alias("b"), every(m_blocks).alias("c"))
     right = asked.select("query_id", "v", deal("query_id", m_blocks).alias("c"), every(n_blocks).alias("b"))
 
-    def pair(vs: pd.DataFrame, qs: pd.DataFrame) -> pd.DataFrame:
+    def pair(vs, qs):
+        import pandas as pd
+
         parts = []
         for dim, q in qs.groupby(qs["v"].map(len)):  # vectors of other lengths have no inner product with these
             v = vs[vs["v"].map(len) == dim]

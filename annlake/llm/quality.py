@@ -57,7 +57,8 @@ def grams(part: pa.RecordBatch, text: int, lang: int) -> tuple[list[np.ndarray],
     return out, np.flatnonzero(np.arange(n) + ORDER <= last[:n]), offsets
 
 
-def _count(batches):
+def _count(batches, limit: int = 1_000_000):
+    """Rows of distinct n-grams and their counts; at most about ``limit`` of them are held, over all languages."""
     held: dict[str, list] = {}
 
     def rows(lang):
@@ -72,6 +73,7 @@ def _count(batches):
         arrays = [pa.array(x.view(np.int64)) for x in data[:-1]] + [pa.array([lang] * len(data[-1]), pa.string()), pa.array(data[-1])]
         return pa.RecordBatch.from_arrays(arrays, [x.split()[0] for x in _GRAMS.split(", ")])
 
+    pending = 0
     for batch in batches:
         order = pa.compute.sort_indices(batch.column(0))
         for part in slices(batch.take(order), "text"):
@@ -87,11 +89,15 @@ def _count(batches):
                 _, first, n = np.unique(hashes[-1][at], return_index=True, return_counts=True)
                 at = at[first]
                 held.setdefault(lang, []).append([*(h[at] for h in hashes), *(h[at + 1] for h in hashes[:-1]), n])
-                if sum(len(x[-1]) for x in held[lang]) > 2_000_000:
-                    merged = rows(lang)
-                    held[lang] = [merged]
-                    if len(merged[-1]) > 1_000_000:
+                pending += len(n)
+            if pending > limit:
+                for lang in list(held):
+                    held[lang] = [rows(lang)]
+                pending = sum(len(x[0][-1]) for x in held.values())
+                if pending > limit // 2:
+                    for lang in list(held):
                         yield send(lang)
+                    pending = 0
     for lang in list(held):
         yield send(lang)
 
@@ -199,12 +205,12 @@ class Lookup:
         return out
 
 
-def _scorer(model, unknown, n_kept: int):
+def _scorer(model, unknown, n_kept: int, text: int):
     def run(batches):
         lookup, missing = model.value, unknown.value
         for batch in batches:
-            for part in slices(batch, "__text"):
-                hashes, places, offsets = grams(part, n_kept + 1, n_kept)
+            for part in slices(batch, text):
+                hashes, places, offsets = grams(part, text, n_kept)
                 total = np.zeros(len(places))
                 left = np.arange(len(places))
                 for n in range(ORDER, 0, -1):  # longest known n-gram of each place; those that fail pay the back-off
@@ -237,9 +243,9 @@ class Model:
         self.rows, self.sent = rows, None
         if rows.count() > small_model:
             return
-        pdf = rows.where("ord > 0").select("gram", F.col("logp").cast("float"), F.col("back").cast("float")).toPandas()
+        known = rows.where("ord > 0").select("gram", F.col("logp").cast("float"), F.col("back").cast("float")).toArrow()
         unknown = {r["lang"]: float(r["logp"]) for r in rows.where("ord = 0").select("lang", "logp").collect()}  # a row per language
-        lookup = Lookup(pdf["gram"].to_numpy(np.int64).view(U64), pdf["logp"].to_numpy(), pdf["back"].to_numpy())
+        lookup = Lookup(known["gram"].to_numpy().view(U64), known["logp"].to_numpy(), known["back"].to_numpy())
         sc = rows.sparkSession.sparkContext
         self.sent = sc.broadcast(lookup), sc.broadcast(unknown)
 
@@ -248,9 +254,13 @@ def score(docs: DataFrame, model: Model, kept: list[str]) -> DataFrame:
     """The ``kept`` columns, __lang (null without a model), __n (n-grams scored) and __logp, row by row."""
     if model.sent is None:
         return score_by_join(docs, model.rows, kept)
-    texts = docs.select(*kept, F.col("lang").cast("string").alias("__lang"), F.col("text").cast("string").alias("__text"))
+    columns = [*kept, F.col("lang").cast("string").alias("__lang")]
+    at = kept.index("text") if "text" in kept and docs.schema["text"].dataType.simpleString() == "string" else len(columns)
+    if at == len(columns):  # texts that are kept go to Python once
+        columns.append(F.col("text").cast("string").alias("__text"))
+    texts = docs.select(*columns)
     kinds = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in texts.schema.fields[: len(kept)])
-    return texts.mapInArrow(_scorer(*model.sent, len(kept)), f"{kinds}__lang string, __n bigint, __logp double")
+    return texts.mapInArrow(_scorer(*model.sent, len(kept), at), f"{kinds}__lang string, __n bigint, __logp double")
 
 
 def _chains(batches):
