@@ -70,10 +70,9 @@ def _cells(batches):
 
 def idf_table(docs: DataFrame) -> np.ndarray:
     """ln(1 + N / df) of the 2^16 cells, over all documents."""
-    rows = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(_cells, "cell int, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).collect()  # 65,536 at most
+    rows = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(_cells, "cell int, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()  # 65,536 at most
     df = np.ones(1 << CELLS)
-    for r in rows:
-        df[r["cell"]] = max(1, r["n"])
+    df[rows["cell"].to_numpy()] = np.maximum(1, rows["n"].to_numpy())
     return np.log1p(max(1, docs.count()) / df).astype(np.float32)
 
 

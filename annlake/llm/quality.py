@@ -19,7 +19,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import slices, table
@@ -124,43 +124,35 @@ def fit(trusted: DataFrame) -> DataFrame:
     raw = texts.mapInArrow(_count, _GRAMS)
     firsts = [F.first(c).alias(c) for c in (*(f"g{n}" for n in range(1, ORDER)), *(f"s{n}" for n in range(1, ORDER)))]
     types = table(raw.groupBy("lang", f"g{ORDER}").agg(F.sum("n").alias("n"), *firsts), "types")
-    # Lower orders count in how many ways an n-gram is preceded.
-    levels = {ORDER: types.select("lang", F.col(f"g{ORDER}").alias("gram"), F.col(f"g{ORDER - 1}").alias("ctx"), F.col(f"s{ORDER - 1}").alias("suf"), F.col("n").alias("a"))}
-    for n in range(ORDER - 1, 0, -1):
-        longer = types.select("lang", f"g{n + 1}", *([f"s{n}"]), *([f"s{n - 1}"] if n > 1 else [])).distinct()
-        counted = longer.groupBy("lang", F.col(f"s{n}").alias("gram")).agg(F.count("*").alias("a"))
-        if n > 1:
-            links = types.select("lang", F.col(f"g{n}").alias("gram"), F.col(f"g{n - 1}").alias("ctx"), F.col(f"s{n - 1}").alias("suf")).distinct()
-            levels[n] = counted.join(links, ["lang", "gram"])
-        else:
-            levels[n] = counted.withColumns({"ctx": F.lit(0).cast("bigint"), "suf": F.lit(0).cast("bigint")})
-    whole = None
-    for n, level in levels.items():
-        level = level.select("lang", F.lit(n).alias("ord"), "gram", "ctx", "suf", F.col("a").cast("long").alias("a"))
-        whole = level if whole is None else whole.unionByName(level)
-    whole = table(whole, "levels")
+    # Lower orders count in how many ways an n-gram is preceded. All orders go through each shuffle together.
+    none = F.lit(0).cast("bigint")
+    longer = F.explode(F.array(*[F.struct(F.lit(n).alias("ord"), F.col(f"s{n}").alias("gram"), F.col(f"g{n + 1}").alias("longer")) for n in range(1, ORDER)]))
+    counted = types.select("lang", longer.alias("x")).select("lang", "x.*").distinct().groupBy("lang", "ord", "gram").agg(F.count("*").alias("a"))
+    parts = [F.struct(F.lit(1).alias("ord"), F.col("s1").alias("gram"), none.alias("ctx"), none.alias("suf"))]
+    parts += [F.struct(F.lit(n).alias("ord"), F.col(f"g{n}").alias("gram"), F.col(f"g{n - 1}").alias("ctx"), F.col(f"s{n - 1}").alias("suf")) for n in range(2, ORDER)]
+    links = types.select("lang", F.explode(F.array(*parts)).alias("x")).select("lang", "x.*").groupBy("lang", "ord", "gram").agg(F.first("ctx").alias("ctx"), F.first("suf").alias("suf"))
+    whole = counted.join(links, ["lang", "ord", "gram"]).select("lang", "ord", "gram", "ctx", "suf", "a")
+    top = types.select("lang", F.lit(ORDER).alias("ord"), F.col(f"g{ORDER}").alias("gram"), F.col(f"g{ORDER - 1}").alias("ctx"), F.col(f"s{ORDER - 1}").alias("suf"), F.col("n").alias("a"))
+    whole = table(top.unionByName(whole), "levels")
     whole = whole.join(F.broadcast(_discounts(whole)), ["lang", "ord"])  # a row per language and order
     cut = F.when(F.col("a") == 1, F.col("d1")).when(F.col("a") == 2, F.col("d2")).otherwise(F.col("d3"))
-    whole = whole.withColumn("cut", cut)
-    context = whole.groupBy("lang", "ord", "ctx").agg(F.sum("a").alias("total"), F.sum("cut").alias("freed"))
-    lower = None
-    out = None
-    for n in range(1, ORDER + 1):
-        rows = whole.where(F.col("ord") == n).join(context.where(F.col("ord") == n).drop("ord"), ["lang", "ctx"])
-        own = (F.col("a") - F.col("cut")) / F.col("total")
-        gamma = F.col("freed") / F.col("total")
-        if n == 1:
-            size = Window.partitionBy("lang")
-            even = F.lit(1.0) / (F.count("*").over(size) + 1)
-            p = rows.select("lang", "gram", (own + gamma * even).alias("p"))
-            unknown = rows.groupBy("lang").agg((F.first("freed") / F.first("total") / (F.count("*") + 1)).alias("p"))
-        else:
-            low = lower.withColumnsRenamed({"gram": "suf", "p": "low"})
-            p = rows.join(low, ["lang", "suf"], "left").select("lang", "gram", (own + gamma * F.coalesce("low", F.lit(0.0))).alias("p"))
+    whole = whole.select("lang", "ord", "gram", "ctx", "suf", "a", cut.alias("cut"))
+    context = table(whole.groupBy("lang", "ord", "ctx").agg(F.sum("a").alias("total"), F.sum("cut").alias("freed")), "contexts")
+    gamma = F.col("freed") / F.col("total")
+    rows = whole.join(context, ["lang", "ord", "ctx"]).select("lang", "ord", "gram", "suf", ((F.col("a") - F.col("cut")) / F.col("total")).alias("own"), gamma.alias("gamma"))
+    rows = table(rows, "shares")
+    # The characters of each language meet an even share of what their discounts free.
+    chars = rows.where("ord = 1").groupBy("lang").agg((F.first("gamma") / (F.count("*") + 1)).alias("even"))  # a row per language
+    chars = table(chars, "even")
+    lower = table(rows.where("ord = 1").join(F.broadcast(chars), "lang").select("lang", "gram", (F.col("own") + F.col("even")).alias("p")), "p1")
+    unknown = chars.select("lang", F.col("even").alias("p"))
+    out = lower.select("lang", "gram", F.lit(1).alias("ord"), F.log("p").alias("logp"))
+    for n in range(2, ORDER + 1):
+        low = lower.withColumnsRenamed({"gram": "suf", "p": "low"})
+        p = rows.where(F.col("ord") == n).join(low, ["lang", "suf"], "left").select("lang", "gram", (F.col("own") + F.col("gamma") * F.coalesce("low", F.lit(0.0))).alias("p"))
         lower = table(p, f"p{n}")
-        known = lower.select("lang", "gram", F.lit(n).alias("ord"), F.log("p").alias("logp"))
-        out = known if out is None else out.unionByName(known)
-    back = context.where("ord > 1").select("lang", F.col("ctx").alias("gram"), F.log(F.col("freed") / F.col("total")).alias("back"))
+        out = out.unionByName(lower.select("lang", "gram", F.lit(n).alias("ord"), F.log("p").alias("logp")))
+    back = context.where("ord > 1").select("lang", F.col("ctx").alias("gram"), F.log(gamma).alias("back"))
     model = out.join(back, ["lang", "gram"], "left").select("lang", "gram", "ord", "logp", F.coalesce("back", F.lit(0.0)).alias("back"))
     return table(model.unionByName(unknown.select("lang", F.lit(0).cast("bigint").alias("gram"), F.lit(0).alias("ord"), F.log("p").alias("logp"), F.lit(0.0).alias("back"))), "model")
 
