@@ -15,8 +15,11 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     links' number falls to one a node as each ends at its component's smallest. Self links are ignored.
     """
     links = table(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "links")
-    seen = None
     for _ in range(most_rounds):
+        ends = links.select(F.col("u").alias("node"), F.lit(1).alias("hung")).unionByName(links.select(F.col("v").alias("node"), F.lit(0).alias("hung")))
+        ends = ends.groupBy("node").agg(F.sum("hung").alias("times"), F.min("hung").alias("least"))
+        if ends.where("times > 1 or (times = 1 and least = 0)").isEmpty():  # stars around their smallest nodes
+            return links.select(F.col("u").alias("node"), F.col("v").alias("label")).unionByName(links.select(F.col("v").alias("node")).distinct().withColumn("label", F.col("node")))
         both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         # Larger neighbours of u go under m.
@@ -26,8 +29,4 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         pairs = links.join(down, "u")
         links = pairs.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
         links = table(links, "links")
-        now = links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if now == seen:
-            return links.groupBy("u").agg(F.min("v").alias("label")).select(F.col("u").alias("node"), "label").unionByName(links.select(F.col("v").alias("node")).distinct().withColumn("label", F.col("node")))
-        seen = now
     raise RuntimeError("the components have not settled")
