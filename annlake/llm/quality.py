@@ -7,8 +7,14 @@ the next lower order (sharded by suffix), order by order, which gives log p and
 Scoring: a document's log probability is a sum over its n-grams of the longest known one and the back-off weights of
 the contexts that don't know it. A model of at most ``small_model`` n-grams (a checked size) is sent to the workers as
 one hash table; a larger one is joined in shards with per-document n-gram counts (:func:`score_by_join`), with equal
-results. Thresholds are quantiles of the trusted documents' log perplexity by language; what lies above the upper
-fence of its language is rejected.
+results.
+
+A quarter of the trusted texts of a language with ``HELD_FROM`` or more is held out of the model, and its fences are
+fitted on that quarter. There are two. The whole text's log perplexity may not pass a quantile fence of its language. And its
+words' may not: a word is strange if its mean log perplexity lies over the language's ``STRANGE`` quantile of held-out
+words, and a text of n words is rejected if it has more strange ones than chance gives, by ``MARGIN`` deviations. The
+second finds a few foreign words (insults) in ordinary prose. A language with fewer trusted texts has its first fence
+from the texts in the model and no second one.
 
 Defined results: a null text is empty; a text of fewer than ``ORDER`` characters isn't scored and is kept, as is one
 in a language without trusted text (a null language is one of its own); repeated rows are scored each; a null doc_id
@@ -19,7 +25,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import slices, table
@@ -27,6 +33,8 @@ from .words import U64, mix
 
 ORDER = 4
 SPREAD, LEAST, NOISE = 6.0, 0.15, 2.0
+HELD_FROM, STRANGE, MARGIN = 64, 0.999, 1.5
+LEAST_PLACES, BIN = 3, 0.01
 _STEP = U64(0xBF58476D1CE4E5B9)
 _GRAMS = ", ".join([*(f"g{n} bigint" for n in range(1, ORDER + 1)), *(f"s{n} bigint" for n in range(1, ORDER)), "lang string", "n bigint"])
 
@@ -37,9 +45,10 @@ def _language_seed(lang: str) -> np.uint64:
     return U64(int.from_bytes(hashlib.blake2b(lang.encode(), digest_size=8).digest(), "little"))
 
 
-def grams(part: pa.RecordBatch, text: int, lang: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+def grams(part: pa.RecordBatch, text: int, lang: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
     """([hashes of the n characters from each place on] for n = 1..ORDER, places at which ORDER characters lie in one
-    text, code point offsets of the texts). Digits count as one digit, white space as a blank."""
+    text, code point offsets of the texts, number of each place's word: that of the place's last character, a blank
+    belonging to the word before it). Digits count as one digit, white space as a blank."""
     column = pa.compute.fill_null(part.column(text), "")
     offsets = np.zeros(part.num_rows + 1, np.int64)
     np.cumsum(np.asarray(pa.compute.utf8_length(column).to_numpy(zero_copy_only=False), np.int64), out=offsets[1:])
@@ -54,7 +63,21 @@ def grams(part: pa.RecordBatch, text: int, lang: int) -> tuple[list[np.ndarray],
         out.append(mix(longer))
     last = np.repeat(offsets[1:], sizes)
     n = max(0, len(one) - ORDER + 1)
-    return out, np.flatnonzero(np.arange(n) + ORDER <= last[:n]), offsets
+    places = np.flatnonzero(np.arange(n) + ORDER <= last[:n])
+    begins = np.zeros(len(points) + 1, bool)
+    begins[1:] = points == 32
+    begins[offsets] = True
+    return out, places, offsets, np.cumsum(begins)[places + (ORDER - 1)]
+
+
+def _words(total: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(first place, bin of the mean log perplexity) of each word of ``LEAST_PLACES`` places."""
+    begin = np.flatnonzero(np.r_[True, word[1:] != word[:-1]][: len(word)])
+    if not len(begin):
+        return begin, begin
+    n = np.diff(np.r_[begin, len(word)])
+    bins = np.floor(-np.add.reduceat(total, begin) / n / BIN).astype(np.int64)
+    return begin[n >= LEAST_PLACES], bins[n >= LEAST_PLACES]
 
 
 def _count(batches, limit: int = 1_000_000):
@@ -77,7 +100,7 @@ def _count(batches, limit: int = 1_000_000):
     for batch in batches:
         order = pa.compute.sort_indices(batch.column(0))
         for part in slices(batch.take(order), "text"):
-            hashes, places, offsets = grams(part, 1, 0)
+            hashes, places, offsets, _ = grams(part, 1, 0)
             doc = np.searchsorted(offsets, places, "right") - 1
             langs = [x or "" for x in part.column(0).to_pylist()]
             names = sorted(set(langs))
@@ -197,12 +220,15 @@ class Lookup:
         return out
 
 
-def _scorer(model, unknown, n_kept: int, text: int):
+def _scorer(model, unknown, n_kept: int, text: int, strange: dict[str, int] | None = None, histogram: bool = False):
+    """Rows with their sums, or with ``histogram`` the number of words by language and bin."""
+
     def run(batches):
+        bins_seen: dict[tuple[str, int], int] = {}
         lookup, missing = model.value, unknown.value
         for batch in batches:
             for part in slices(batch, text):
-                hashes, places, offsets = grams(part, text, n_kept)
+                hashes, places, offsets, word = grams(part, text, n_kept)
                 total = np.zeros(len(places))
                 left = np.arange(len(places))
                 for n in range(ORDER, 0, -1):  # longest known n-gram of each place; those that fail pay the back-off
@@ -219,11 +245,25 @@ def _scorer(model, unknown, n_kept: int, text: int):
                 if len(left):
                     floor = np.array([missing.get(x, 0.0) for x in langs])
                     total[left] += floor[doc[left]]
+                first, bins = _words(total, word)
+                if histogram:
+                    for lang in set(langs) & set(missing):
+                        mine = np.array([x == lang for x in langs])[doc[first]]
+                        for b, k in zip(*(x.tolist() for x in np.unique(bins[mine], return_counts=True)), strict=True):
+                            bins_seen[lang, b] = bins_seen.get((lang, b), 0) + k
+                    continue
                 n = np.bincount(doc, minlength=part.num_rows)
+                limits = np.array([(strange or {}).get(x, 1 << 40) for x in langs], np.int64)
+                n_words = np.bincount(doc[first], minlength=part.num_rows)
+                n_strange = np.bincount(doc[first], weights=bins >= limits[doc[first]], minlength=part.num_rows)
                 logp = np.bincount(doc, weights=total, minlength=part.num_rows)
                 known = pa.array([x if x in missing else None for x in langs], pa.string())
-                names = [*part.schema.names[:n_kept], "__lang", "__n", "__logp"]
-                yield pa.RecordBatch.from_arrays([*part.columns[:n_kept], known, pa.array(n.astype(np.int64)), pa.array(logp.astype(np.float64))], names)
+                names = [*part.schema.names[:n_kept], "__lang", "__n", "__logp", "__words", "__strange"]
+                sums = [pa.array(n.astype(np.int64)), pa.array(logp.astype(np.float64)), pa.array(n_words.astype(np.int64)), pa.array(n_strange.astype(np.int64))]
+                yield pa.RecordBatch.from_arrays([*part.columns[:n_kept], known, *sums], names)
+        if histogram:
+            keys = list(bins_seen)
+            yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int64()), pa.array([bins_seen[k] for k in keys], pa.int64())], ["lang", "bin", "n"])
 
     return run
 
@@ -242,41 +282,38 @@ class Model:
         self.sent = sc.broadcast(lookup), sc.broadcast(unknown)
 
 
-def score(docs: DataFrame, model: Model, kept: list[str]) -> DataFrame:
-    """The ``kept`` columns, __lang (null without a model), __n (n-grams scored) and __logp, row by row."""
+def score(docs: DataFrame, model: Model, kept: list[str], strange: dict[str, int] | None = None) -> DataFrame:
+    """The ``kept`` columns, __lang (null without a model), __n (n-grams scored), __logp, __words and __strange (words
+    in or above the language's bin in ``strange``), row by row."""
     if model.sent is None:
-        return score_by_join(docs, model.rows, kept)
+        return score_by_join(docs, model.rows, kept, strange)
     columns = [*kept, F.col("lang").cast("string").alias("__lang")]
     at = kept.index("text") if "text" in kept and docs.schema["text"].dataType.simpleString() == "string" else len(columns)
     if at == len(columns):  # texts that are kept go to Python once
         columns.append(F.col("text").cast("string").alias("__text"))
     texts = docs.select(*columns)
     kinds = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in texts.schema.fields[: len(kept)])
-    return texts.mapInArrow(_scorer(*model.sent, len(kept), at), f"{kinds}__lang string, __n bigint, __logp double")
+    return texts.mapInArrow(_scorer(*model.sent, len(kept), at, strange), f"{kinds}__lang string, __n bigint, __logp double, __words bigint, __strange bigint")
 
 
 def _chains(batches):
     names = [*(f"g{n}" for n in range(1, ORDER + 1)), *(f"e{n}" for n in range(1, ORDER))]
     for batch in batches:
         for part in slices(batch, "text"):
-            hashes, places, offsets = grams(part, 2, 1)
+            hashes, places, offsets, word = grams(part, 2, 1)
             doc = np.searchsorted(offsets, places, "right") - 1
             # Of each place, the n-grams that end with it (g) for every n, and their contexts (e).
             ends = [hashes[n - 1][places + (ORDER - n)] for n in range(1, ORDER + 1)]
             contexts = [hashes[n - 2][places + (ORDER - n)] for n in range(2, ORDER + 1)]
-            top, first, n = np.unique(np.stack([doc.astype(U64), ends[-1]]), axis=1, return_index=True, return_counts=True)
-            docs = pa.array(top[0].astype(np.int64))
-            cols = [part.column(0).take(docs), part.column(1).take(docs), *(pa.array(e[first].view(np.int64)) for e in ends), *(pa.array(c[first].view(np.int64)) for c in contexts), pa.array(n.astype(np.int64))]
-            yield pa.RecordBatch.from_arrays(cols, ["row", "lang", *names, "n"])
+            docs = pa.array(doc)
+            cols = [part.column(0).take(docs), part.column(1).take(docs), *(pa.array(x.view(np.int64)) for x in (*ends, *contexts)), pa.array(word.astype(np.int64) if len(word) else doc)]
+            yield pa.RecordBatch.from_arrays(cols, ["row", "lang", *names, "word"])
 
 
-def score_by_join(docs: DataFrame, model: DataFrame, kept: list[str]) -> DataFrame:
-    """score() for models of any size: shards of the model meet per-document n-gram counts in joins."""
-    rows = docs.select(*kept, F.monotonically_increasing_id().alias("__row"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("__lang"), F.col("text").cast("string").alias("__text"))
-    rows = table(rows, "rows")
+def _chain_words(texts: DataFrame, model: DataFrame) -> DataFrame:
+    """lang, row, word, n (places), logp of texts (row, lang, text), by joins with shards of the model."""
     names = [*(f"g{n}" for n in range(1, ORDER + 1)), *(f"e{n}" for n in range(1, ORDER))]
-    texts = rows.select(F.col("__row").alias("row"), F.col("__lang").alias("lang"), F.col("__text").alias("text"))
-    chains = texts.mapInArrow(_chains, f"row bigint, lang string, {', '.join(f'{x} bigint' for x in names)}, n bigint")
+    chains = texts.mapInArrow(_chains, f"row bigint, lang string, {', '.join(f'{x} bigint' for x in names)}, word bigint")
     known = model.where("ord > 0").select("gram", "logp", "back")
     total, hit = F.lit(0.0), F.lit(False)
     for n in range(ORDER, 0, -1):
@@ -288,11 +325,26 @@ def score_by_join(docs: DataFrame, model: DataFrame, kept: list[str]) -> DataFra
             total = total + F.when(~hit, F.coalesce(f"b{n}", F.lit(0.0))).otherwise(0.0)
     base = model.where("ord = 0").select("lang", F.col("logp").alias("floor"))
     total = total + F.when(~hit, F.coalesce("floor", F.lit(0.0))).otherwise(0.0)
-    sums = chains.join(base, "lang", "left").groupBy("row").agg(F.sum("n").alias("__n"), F.sum(total * F.col("n")).alias("__logp"))
+    return chains.join(base, "lang", "left").groupBy("lang", "row", "word").agg(F.count("*").alias("n"), F.sum(total).alias("logp"))
+
+
+def _bin() -> Column:
+    return F.floor(-F.col("logp") / F.col("n") / BIN)
+
+
+def score_by_join(docs: DataFrame, model: DataFrame, kept: list[str], strange: dict[str, int] | None = None) -> DataFrame:
+    """score() for models of any size: shards of the model meet the documents' n-grams in joins."""
+    rows = docs.select(*kept, F.monotonically_increasing_id().alias("__row"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("__lang"), F.col("text").cast("string").alias("__text"))
+    rows = table(rows, "rows")
+    words = _chain_words(rows.select(F.col("__row").alias("row"), F.col("__lang").alias("lang"), F.col("__text").alias("text")), model)
+    limit = F.create_map(*[F.lit(x) for kv in (strange or {"": 1 << 40}).items() for x in kv])[F.col("lang")]
+    counted = F.col("n") >= LEAST_PLACES
+    sums = words.groupBy("row").agg(F.sum("n").alias("__n"), F.sum("logp").alias("__logp"), F.count_if(counted).alias("__words"), F.count_if(counted & (_bin() >= limit)).alias("__strange"))
+    base = model.where("ord = 0")
     known_langs = base.select(F.col("lang").alias("__lang"), F.lit(True).alias("__known"))
     out = rows.join(known_langs, "__lang", "left").join(sums.withColumnRenamed("row", "__row"), "__row", "left")
     lang = F.when(F.col("__known"), F.col("__lang"))
-    return out.select(*kept, lang.alias("__lang"), F.coalesce("__n", F.lit(0)).cast("long").alias("__n"), F.coalesce("__logp", F.lit(0.0)).alias("__logp"))
+    return out.select(*kept, lang.alias("__lang"), F.coalesce("__n", F.lit(0)).cast("long").alias("__n"), F.coalesce("__logp", F.lit(0.0)).alias("__logp"), *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("__words", "__strange")])
 
 
 def fences(trusted: DataFrame, model: Model, spread: float, least: float) -> DataFrame:
@@ -302,17 +354,52 @@ def fences(trusted: DataFrame, model: Model, spread: float, least: float) -> Dat
     return q.select("__lang", (F.col("q")[0] + F.greatest(F.lit(least), spread * (F.col("q")[1] - F.col("q")[0]))).alias("__fence"))
 
 
+def strange_from(held: DataFrame, model: Model, quantile: float = STRANGE) -> dict[str, int]:
+    """Per language the bin of log perplexity from which on a word is strange: over the ``quantile`` of held-out words.
+    A language whose held-out words are too few for that has none."""
+    if model.sent is None:
+        texts = held.select(F.monotonically_increasing_id().alias("row"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), F.col("text").cast("string").alias("text"))
+        seen = _chain_words(table(texts, "held"), model.rows).where(F.col("n") >= LEAST_PLACES).select("lang", _bin().alias("bin"), F.lit(1).alias("n"))
+    else:
+        texts = held.select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
+        seen = texts.mapInArrow(_scorer(*model.sent, 0, 1, histogram=True), "lang string, bin bigint, n bigint")
+    out: dict[str, int] = {}
+    by_lang: dict[str, list[tuple[int, int]]] = {}
+    for r in seen.groupBy("lang", "bin").agg(F.sum("n").alias("n")).collect():  # some thousands of bins a language
+        by_lang.setdefault(r["lang"], []).append((r["bin"], r["n"]))
+    for lang, bins in by_lang.items():
+        left = sum(n for _, n in bins) * (1 - quantile)
+        if left >= 1:
+            for b, n in sorted(bins, reverse=True):
+                if n > left:
+                    out[lang] = b + 1
+                    break
+                left -= n
+    return out
+
+
+def split(trusted: DataFrame) -> DataFrame:
+    """``trusted`` with ``held`` (a quarter of the texts of languages with ``HELD_FROM`` or more) and ``judges`` (fits fences)."""
+    lang = F.coalesce("lang", F.lit(""))
+    large = [r[0] for r in trusted.groupBy(lang).count().where(F.col("count") >= HELD_FROM).collect()]  # a row per language
+    held = lang.isin(large) & (F.pmod(F.xxhash64("text"), F.lit(4)) == 0)
+    return trusted.withColumns({"held": held, "judges": held | ~lang.isin(large)})
+
+
 def judge(docs: DataFrame, labels: DataFrame, kept: list[str], spread: float = SPREAD, least: float = LEAST) -> DataFrame:
     """The ``kept`` columns with n_scored, perplexity, threshold and keep. The fence of a language is its trusted
     documents' median log perplexity plus ``spread`` times the distance to their upper quartile, ``least`` at least; a text of n n-grams is given NOISE / sqrt(n) more, as the mean
-    of few n-grams scatters."""
-    trusted = trusted_documents(docs.select("doc_id", "lang", "text"), labels)
-    model = Model(fit(trusted))
-    fence = table(fences(trusted, model, spread, least), "fences")
-    judged = score(docs, model, kept).join(F.broadcast(fence), "__lang", "left")  # a row per language of the model
+    of few n-grams scatters. A text with more strange words than chance gives isn't kept either."""
+    trusted = split(trusted_documents(docs.select("doc_id", "lang", "text"), labels))
+    model = Model(fit(trusted.where("not held")))
+    fence = table(fences(trusted.where("judges"), model, spread, least), "fences")
+    strange = strange_from(trusted.where("held"), model)
+    judged = score(docs, model, kept, strange).join(F.broadcast(fence), "__lang", "left")  # a row per language of the model
     loss = F.try_divide(-F.col("__logp"), F.col("__n"))
+    chance = F.col("__words") * (1 - STRANGE)
+    ordinary = F.col("__strange") - chance <= MARGIN * F.sqrt(chance + 1)
     limit = F.col("__fence") + F.try_divide(F.lit(NOISE), F.sqrt("__n"))
-    return judged.select(*kept, F.col("__n").alias("n_scored"), F.exp(loss).alias("perplexity"), F.exp(limit).alias("threshold"), F.coalesce(loss <= limit, F.lit(True)).alias("keep"))
+    return judged.select(*kept, F.col("__n").alias("n_scored"), F.exp(loss).alias("perplexity"), F.exp(limit).alias("threshold"), (F.coalesce(loss <= limit, F.lit(True)) & ordinary).alias("keep"))
 
 
 def op3_quality(spark, sf_dir: str) -> DataFrame:

@@ -168,6 +168,23 @@ def test_quality_model_and_lanes(spark, sf):
     assert quality.judge(odd, l.limit(0), ["doc_id"]).where("keep").count() == 3
 
 
+def test_quality_finds_strange_words(spark, sf):
+    d, l = spark.read.parquet(f"{sf}/../sf0.01/documents.parquet"), spark.read.parquet(f"{sf}/../sf0.01/labels.parquet")
+    large = [spark.read.parquet(f"{sf}/../sf0.1/{x}.parquet") for x in ("documents", "labels")]
+    judged = quality.judge(*large, ["doc_id", "lang"]).join(large[1], "doc_id").toPandas()
+    good = judged[judged.quality == 1]
+    assert good[(good.lang == "en") & (good.toxic == 1)].keep.mean() < 0.2 and good[good.toxic == 0].keep.mean() > 0.97
+    parts = quality.split(quality.trusted_documents(d, l)).cache()
+    rows = quality.fit(parts.where("not held"))
+    small, big = quality.Model(rows), quality.Model(rows, small_model=0)
+    held = parts.where("held")
+    limits = quality.strange_from(held, small)
+    assert limits and limits == quality.strange_from(held, big)
+    some = d.where("doc_id % 20 = 0")
+    a, b = (quality.score(some, m, ["doc_id"], limits).toPandas().sort_values("doc_id") for m in (small, big))
+    assert (a["__words"].values == b["__words"].values).all() and (a["__strange"].values == b["__strange"].values).all() and a["__strange"].sum() > 0
+
+
 def test_extraction(spark):
     page = "<html><head><title>t</title><script>var a='<p>x</p>';</script></head><body><nav><a>menu</a></nav>{}<footer>f</footer></body></html>"
     art = page.format("<article><header><h1>Head &amp; line</h1></header><p>One <b>two</b>&nbsp;three<p>four<div class='ad'>buy</div><form>q</form><section id='comments'><p>reader</p></section></article><aside>side</aside>")
