@@ -2,10 +2,10 @@
 
 Targets: sources share ``total`` words by weight; a target stops at ``epochs`` times its source's size and the excess
 is shared again by weight. That is water filling, solved in closed form by one pass over the sources in the order of
-the level at which each stops. Quotas: the total is cut into equal blocks of B words, at most about ``max_blocks`` of
-them; block after block goes to the highest quotient target / (2 taken + 1). All quotients that can win are listed
-(their number is bounded by the blocks, not by the data) and ranked, first between sources, then between the shards of
-each source. Selection: a shard's documents stand in a seeded order; its quota takes blocks from this stream, which
+the level at which each stops. Quotas: the total is cut into equal blocks of ``block`` words, at any size; block after block goes to the
+highest quotient target / (2 taken + 1). Most blocks of a party are certain, as its count lies near its share of them;
+only the quotients that may go either way are listed (:func:`quotas`) and ranked, first between sources, then between
+the shards of each source. Selection: a shard's documents stand in a seeded order; its quota takes blocks from this stream, which
 repeats up to ``epochs`` times; a document's ``taken`` is what the blocks cover of it.
 
 Defined results: a null text has size 0; the null source comes last; sources of size 0 get target 0; repeated rows
@@ -61,25 +61,38 @@ def targets(sized: DataFrame, share: tuple[int, int] = (3, 2), epochs: int = 2,
 
 def quotas(parties: DataFrame, group: list[str], key: str, claim: str, blocks: str, cap: str, block: str) -> DataFrame:
     """Sainte-Laguë: in each group, ``blocks`` blocks go to the highest quotients claim / (2k + 1), k below what the
-    party holds (cap / block, rounded up). Adds ``seats``."""
+    party holds (cap / block, rounded up). Adds ``seats``.
+
+    With n parties, rounding moves the sum of their counts by n / 2 at most, so without caps each count is its share of
+    ``blocks`` -+ n / 2, rounded; where a cap stops a party the others' counts grow, by n / 2 at most. So a list of a few
+    quotients a party decides, and the outcome is that of ranking all."""
+    whole = Window.partitionBy(*(group or [F.lit(0)]))
     most = F.least(F.ceil(F.col(cap) / F.col(block)), F.col(blocks)).cast("long")
-    rows = parties.where(most > 0).select(*group, key, claim, blocks, F.explode(F.sequence(F.lit(0), (most - 1).cast("int"))).alias("k"))
-    order = Window.partitionBy(*(group or [F.lit(0)])).orderBy(F.desc(F.col(claim).cast("double") / (F.col("k") * 2 + 1)), key, "k")
-    won = rows.withColumn("r", F.row_number().over(order)).where(F.col("r") <= F.col(blocks))
-    seats = won.groupBy(*group, key).agg(F.count("*").alias("seats"))
+    some = parties.where(most > 0).select(*group, key, claim, blocks, most.alias("__most"))
+    some = some.withColumns({"__half": F.count("*").over(whole) / 2, "__part": F.coalesce(F.try_divide(F.col(claim).cast("double"), F.sum(F.col(claim).cast("double")).over(whole)), F.lit(0.0))})
+    least = F.floor(F.col("__part") * (F.col(blocks) - F.col("__half")) + 0.5) - 1
+    free = F.floor(F.col("__part") * (F.col(blocks) + F.col("__half")) + 0.5) + 1
+    some = some.withColumns({"__low": F.least(F.greatest(F.lit(0), least), F.col("__most")).cast("long"), "__free": free})
+    stopped = F.max(F.col("__free") > F.col("__most")).over(whole)
+    high = F.when(stopped, F.floor(F.col("__part") * F.col(blocks) + F.col("__half")) + 3).otherwise(F.col("__free"))
+    some = some.withColumns({"__high": F.least(F.greatest(high, F.col("__low")), F.col("__most")).cast("long"), "__open": F.col(blocks) - F.sum("__low").over(whole)})
+    rows = some.where(F.col("__high") > F.col("__low")).select(*group, key, claim, "__open", F.explode(F.sequence(F.col("__low"), F.col("__high") - 1)).alias("k"))
+    order = whole.orderBy(F.desc(F.col(claim).cast("double") / (F.col("k") * 2 + 1)), key, "k")
+    won = rows.withColumn("r", F.row_number().over(order)).where(F.col("r") <= F.col("__open"))
+    won = won.groupBy(*group, key).agg(F.count("*").alias("__won"))
+    seats = some.select(*group, key, "__low").join(won, [*group, key], "left").select(*group, key, (F.col("__low") + F.coalesce("__won", F.lit(0))).alias("seats"))
     return parties.join(seats, [*group, key], "left").withColumn("seats", F.coalesce("seats", F.lit(0)))
 
 
-def mix(docs: DataFrame, share=(3, 2), epochs: int = 2, weights=WEIGHTS, max_blocks: int = 1 << 16, min_block: int = 64, shard_docs: int = 2048, seed: int = 42) -> DataFrame:
+def mix(docs: DataFrame, share=(3, 2), epochs: int = 2, weights=WEIGHTS, block: int = 64, shard_docs: int = 2048, seed: int = 42) -> DataFrame:
     """Per document: doc_id, ord, src, size, source_size, target, taken. A source has a shard for each ``shard_docs``
-    documents, but no more than an eighth of its blocks, so that the shards to rank are as bounded as the blocks."""
+    documents, but no more than an eighth of its blocks, so that each has several blocks."""
     sized = table(sizes(docs, seed), "sizes")
     t = targets(sized, share, epochs, weights)
     everything = Window.partitionBy(F.lit(0))
     all_words = F.sum("source_size").over(everything)
     want = F.least(all_words * share[0] / share[1], (all_words * epochs).cast("double"))
-    block = F.greatest(F.lit(min_block), F.ceil(want / max_blocks)).cast("long")
-    t = t.withColumns({"cap": F.col("source_size") * epochs, "block": block})
+    t = t.withColumns({"cap": F.col("source_size") * epochs, "block": F.lit(block).cast("long")})
     t = t.withColumn("blocks", F.round(want / F.col("block")).cast("long"))
     t = quotas(t, [], "no", "target", "blocks", "cap", "block")
     by_docs, by_blocks = F.floor(F.col("n_docs") / shard_docs) + 1, F.greatest(F.lit(1), F.floor(F.col("seats") / 8))

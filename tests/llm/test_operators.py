@@ -81,6 +81,31 @@ def test_mix_hits_targets(spark):
     assert again.taken.sum() == out.taken.sum() and sorted(again.columns) == sorted(["doc_id", "source", "text", "size", "source_size", "target", "taken"])
 
 
+def test_small_sources_stay_in_a_large_mix(spark):
+    rows = spark.range(6000).selectExpr("id as doc_id", "case when id < 5950 then 'hot' else concat('small', id) end as source", "repeat('w ', if(id < 5950, 1000, 30)) as text")
+    by = mixing.mix(rows).groupBy("src").agg(F.sum("taken").alias("taken"), F.first("target").alias("target")).toPandas()
+    small = by[by.src != "hot"]
+    assert len(small) == 50 and (abs(small.taken - small.target) <= 32).all() and (small.taken > 0).all()
+    assert (abs(by.taken - by.target) <= 32 * len(by)).all()
+
+
+def test_quotas_are_those_of_a_full_ranking(spark):
+    rng = random.Random(8)
+    rows, want = [], {}
+    for g in range(60):
+        n, block = rng.randint(1, 40), rng.choice([1, 8, 64])
+        claims = [rng.choice([0, 1, 5, rng.randint(1, 300), rng.randint(1, 9000)]) for _ in range(n)]
+        caps = [2 * c if g % 2 else c + rng.choice([0, rng.randint(0, 3 * c + 1)]) for c in claims]
+        blocks = round(rng.choice([0.5, 1, 2 if g % 2 else 1]) * sum(claims) / block)
+        listed = sorted((-c / (2 * k + 1), i, k) for i, (c, m) in enumerate(zip(claims, caps)) for k in range(min(-(-m // block), blocks)))
+        for i, (c, m) in enumerate(zip(claims, caps)):
+            rows.append((g, i, c, blocks, m, block))
+            want[g, i] = sum(x[1] == i for x in listed[:blocks])
+    df = spark.createDataFrame(rows, "g long, i long, claim long, blocks long, cap long, block long")
+    got = {(r["g"], r["i"]): r["seats"] for r in mixing.quotas(df, ["g"], "i", "claim", "blocks", "cap", "block").collect()}
+    assert got == want
+
+
 def test_passages_across_documents(spark):
     rng = random.Random(4)
     passage = prose(rng, 70)
