@@ -23,7 +23,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         # Larger neighbours of u go under m.
-        links = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        links = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")  # repeated ones go below
         # Each node and its smaller neighbours go under the smallest of those.
         down = links.groupBy("u").agg(F.min("v").alias("m"))
         pairs = links.join(down, "u")

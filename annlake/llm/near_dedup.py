@@ -1,23 +1,26 @@
 """Near duplicates: improved consistent weighted sampling over TF-IDF shingles, banded, verified by weighted Jaccard.
 
 A text's elements are its distinct five-word shingles (all words of a shorter text), its weights tf * ln(1 + N / df).
-Document frequencies are counted over all documents in 2^16 hashed cells: a table of fixed size, the only statistic
-that is broadcast, and an upper bound of each shingle's own. K = 64 consistent samples are taken a text; 16 bands of 4
-make its buckets.
-
-Texts with equal words are one node with many members. In every bucket nodes are first compared with the bucket's
-smallest node only (the leader they share most buckets with): the links found make first components. Then, in rounds,
-each node that shares a bucket with another component is compared with the likeliest of a few random pivots there.
-Then whatever still lies in one bucket but in different components is compared, in blocks of ``BLOCK`` nodes: all
-pairs across components, none within one, by their samples; pairs that may reach the threshold are verified on their
-full weighted sets inside the block. Links join components, by star contraction, without a cap on partners. So a bucket of n near
-copies costs n rows a round, and no two nodes of a bucket stay apart without having been compared.
-
-A link means a weighted or a plain Jaccard similarity of ``least`` or more. The plain one is there as a group of
-thousands of near copies makes its own shingles common, which takes their weight away and leaves the edits'.
+Document frequencies are counted over all documents in 2^18 hashed cells, a table of fixed size. A cell adds up what
+falls into it, so a document frequency is never too small, and on average too large by N times the shingles of a mean
+document / 2^18: that is a smoothing of the idf by a share of the documents which is the same at every size (0.15 %
+with 400 shingles a document).
+
+A link means a weighted Jaccard similarity of ``least`` or more, or, with ``plain``, a plain one. The plain one is there
+as a group of thousands of near copies makes its own shingles common, which takes their weight away and leaves the
+edits'. Each measure has samples of its own (consistent weighted ones, and the least hashes of the set), K = 64 in 16
+bands of 4, so a pair of similarity 0.8 shares no bucket of its measure with probability 2e-4.
+
+Texts with equal words are one node with many members. Buckets that hold the same texts (a pair that shares ten bands)
+are one bucket. A bucket's texts are dealt to blocks of ``BLOCK``, with some random pivots of the bucket in every
+block, and all pairs of a block are verified at once on their full sets, as a product of matrices; what leaves a block
+is a star for each set of linked texts in it, not pairs. Links join components, by star contraction, without a cap on
+partners. Small buckets are done then. Where a bucket of several blocks still has several components, the
+blocks of its largest one meet those of the others, and these each other: no two texts of a bucket stay apart without
+having been compared. So a bucket of n near copies costs n rows a pass, and only what doesn't link is compared n / BLOCK times.
 
 Defined results: null, empty and wordless texts have no elements and are classes of their own; a null doc_id takes no
-part and gets a null class; rows that repeat a doc_id are one document, which links their texts; the class id is the
+part and gets a null class; rows that repeat a doc_id are one document, which links all its texts; the class id is the
 smallest doc_id of the class; empty tables give no rows; further columns are kept by :func:`keep_one`.
 """
 
@@ -30,14 +33,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, table
+from .common import fresh, slices, table
 from .components import components
 from .decontaminate import _bitmap, _passing
 from .words import U64, Words, mix
 
-SHINGLE, CELLS = 5, 16
+SHINGLE, CELLS = 5, 18
 K, BANDS = 64, 16
-BLOCK = 64
+BLOCK, PIVOTS = 256, 16
 _POOL = 4096
 
 
@@ -69,8 +72,8 @@ def _cells(batches):
 
 
 def idf_table(docs: DataFrame) -> np.ndarray:
-    """ln(1 + N / df) of the 2^16 cells, over all documents."""
-    rows = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(_cells, "cell int, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()  # 65,536 at most
+    """ln(1 + N / df) of the 2^18 cells, over all documents."""
+    rows = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(_cells, "cell int, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()  # 2^18 rows at most
     df = np.ones(1 << CELLS)
     df[rows["cell"].to_numpy()] = np.maximum(1, rows["n"].to_numpy())
     return np.log1p(max(1, docs.count()) / df).astype(np.float32)
@@ -108,79 +111,78 @@ def samples(doc: np.ndarray, ids: np.ndarray, weights: np.ndarray, n_docs: int)
     return (best & 0xFFFFFFFF).astype(np.uint32).view(np.int32)
 
 
-def _sign(idf):
+@lru_cache(1)
+def _multipliers() -> np.ndarray:
+    return np.random.default_rng(6022).integers(0, 1 << 63, K, dtype=np.uint64) * U64(2) + U64(1)
+
+
+def least_hashes(doc: np.ndarray, ids: np.ndarray, n_docs: int) -> np.ndarray:
+    """n_docs x K: for each text and k the least of its elements' hashes."""
+    best = np.full((n_docs, K), np.iinfo(np.uint32).max, np.uint32)
+    h = mix(ids.astype(U64) + U64(0x2545F491))
+    for a in range(0, len(ids), 8192):
+        hashed = ((h[a : a + 8192, None] * _multipliers()) >> U64(32)).astype(np.uint32)
+        d = doc[a : a + 8192]
+        begin = np.flatnonzero(np.r_[True, d[1:] != d[:-1]])
+        best[d[begin]] = np.minimum(best[d[begin]], np.minimum.reduceat(hashed, begin, axis=0))
+    return best.view(np.int32)
+
+
+def _buckets(sig: np.ndarray, kind: int) -> np.ndarray:
+    """n x BANDS: each band's four samples and its number as one 64-bit key."""
+    parts = sig.view(np.uint32).astype(U64).reshape(-1, BANDS, K // BANDS)
+    key = np.broadcast_to((np.arange(BANDS) + kind * BANDS).astype(U64), parts.shape[:2])
+    for i in range(parts.shape[2]):
+        key = mix(key * U64(0x9E3779B97F4A7C15) + parts[:, :, i])
+    return key
+
+
+def _names(words: Words) -> list[np.ndarray]:
+    """Two 64-bit names of each text: its words in order, twice hashed."""
+    counts = np.diff(words.first)
+    place = np.arange(len(words.hash)) - np.repeat(words.first[:-1], counts)
+    out = []
+    for salt in (U64(0xA0761D6478BD642F), U64(0xE7037ED1A0B428DB)):
+        sums = np.r_[U64(0), np.cumsum(mix(words.hash + mix(place.astype(U64) * salt)))]
+        out.append(mix(sums[words.first[1:]] - sums[words.first[:-1]] + counts.astype(U64)).view(np.int64))
+    return out
+
+
+def _sign(idf, plain: bool):
     def run(batches):
-        table_ = idf.value
         for batch in batches:
             for part in slices(batch, "text"):
                 doc, ids, tf, words = elements(part, 1)
-                sig = samples(doc, ids, tf * table_[ids >> np.uint32(32 - CELLS)], part.num_rows)
-                # The words in order, twice hashed, name the text.
-                counts = np.diff(words.first)
-                place = np.arange(len(words.hash)) - np.repeat(words.first[:-1], counts)
-                names = []
-                for salt in (U64(0xA0761D6478BD642F), U64(0xE7037ED1A0B428DB)):
-                    sums = np.r_[U64(0), np.cumsum(mix(words.hash + mix(place.astype(U64) * salt)))]
-                    names.append(mix(sums[words.first[1:]] - sums[words.first[:-1]] + counts.astype(U64)).view(np.int64))
-                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, (part.num_rows + 1) * K, K, dtype=np.int32)), pa.array(sig.ravel()))
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(counts.astype(np.int32)), pa.array(names[0]), pa.array(names[1]), lists], ["did", "n_words", "t1", "t2", "sig"])
+                keys = [_buckets(samples(doc, ids, tf * idf.value[ids >> np.uint32(32 - CELLS)], part.num_rows), 0)]
+                if plain:
+                    keys.append(_buckets(least_hashes(doc, ids, part.num_rows), 1))
+                keys = np.concatenate(keys, axis=1)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, keys.size + 1, keys.shape[1], dtype=np.int32)), pa.array(keys.ravel().view(np.int64)))
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(words.first).astype(np.int32)), *map(pa.array, _names(words)), lists], ["did", "n_words", "t1", "t2", "keys"])
 
     return run
 
 
-def _vectors(wanted, bits):
+def _sets(wanted, bits):
     def run(batches):
         for batch in batches:
             ids = np.asarray(batch.column(0).to_numpy(zero_copy_only=False), np.int64)
             batch = batch.filter(pa.array(_passing(mix(ids.view(U64)), wanted.value, bits)))
             for part in slices(batch, "text"):
-                doc, elem, tf, _ = elements(part, 1)
+                doc, elem, tf, words = elements(part, 1)
                 cut = np.searchsorted(doc, np.arange(part.num_rows + 1))
                 tf = tf.clip(max=65535).astype(np.uint16)
                 data = [elem[a:b].tobytes() + tf[a:b].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(data, pa.binary())], ["did", "vec"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(_names(words)[0]), pa.array(data, pa.binary())], ["node", "t1", "vec"])
 
     return run
 
 
-def similarity(x: bytes, y: bytes, idf: np.ndarray) -> tuple[float, float]:
-    """Weighted and plain Jaccard of two packed sets."""
-    sets = []
-    for data in (x, y):
-        n = len(data) // 6
-        sets.append((np.frombuffer(data, np.uint32, n), np.frombuffer(data, np.uint16, n, 4 * n).astype(np.float64)))
-    (a, ta), (b, tb) = sets
-    if not len(a) or not len(b):
-        return 0.0, 0.0
-    common, ia, ib = np.intersect1d(a, b, assume_unique=True, return_indices=True)
-    wa, wb = ta * idf[a >> np.uint32(32 - CELLS)], tb * idf[b >> np.uint32(32 - CELLS)]
-    low = np.minimum(wa[ia], wb[ib]).sum()
-    return float(low / (wa.sum() + wb.sum() - low)), len(common) / (len(a) + len(b) - len(common))
-
-
-def _verify(idf, least):
-    def run(batches):
-        for batch in batches:
-            good = [max(similarity(x, y, idf.value)) >= least for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(good, pa.bool_()))
-
-    return run
-
-
-def vectors_of(nodes: DataFrame, texts: DataFrame, bits: int = 25) -> DataFrame:
-    """did, vec of the given documents."""
-    wanted = nodes.sparkSession.sparkContext.broadcast(_bitmap(nodes.mapInArrow(_node_hash, "h bigint"), bits))
-    vecs = texts.mapInArrow(_vectors(wanted, bits), "did bigint, vec binary").join(nodes, "did", "left_semi")
-    return table(vecs.dropDuplicates(["did"]), "vectors")
-
-
-def verified(pairs: DataFrame, texts: DataFrame, idf, least: float, bits: int = 25) -> DataFrame:
-    """The pairs (a, b) of documents whose similarity is ``least`` or more. Vectors are made for the pairs' documents
-    only: a bitmap of fixed size tells most others."""
-    pairs = table(pairs.select("a", "b"), "pairs")
-    vecs = vectors_of(pairs.select(F.col("a").alias("did")).unionByName(pairs.select(F.col("b").alias("did"))).distinct(), texts, bits)
-    both = pairs.join(vecs.select(F.col("did").alias("a"), F.col("vec").alias("va")), "a").join(vecs.select(F.col("did").alias("b"), F.col("vec").alias("vb")), "b")
-    return both.select("a", "b", "va", "vb").mapInArrow(_verify(idf, least), "a bigint, b bigint")
+def sets_of(wanted: DataFrame, texts: DataFrame, bits: int = 25) -> DataFrame:
+    """node, t1, vec (shingle ids and counts) of the given texts. A bitmap of fixed size passes over most others."""
+    bitmap = wanted.sparkSession.sparkContext.broadcast(_bitmap(wanted.select("node").mapInArrow(_node_hash, "h bigint"), bits))
+    vecs = texts.mapInArrow(_sets(bitmap, bits), "node bigint, t1 bigint, vec binary").join(wanted, ["node", "t1"], "left_semi")
+    return table(vecs.dropDuplicates(["node", "t1"]), "sets")
 
 
 def _node_hash(batches):
@@ -189,108 +191,116 @@ def _node_hash(batches):
         yield pa.RecordBatch.from_arrays([pa.array(mix(ids.view(U64)).view(np.int64))], ["h"])
 
 
-def _compare(least: float):
-    """The likeliest node of side 1 for each of side 0, across components."""
+def similarities(vecs: list[bytes], idf: np.ndarray, n_left: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Weighted and plain Jaccard of packed sets, as matrices: the first ``n_left`` against the others, or all against all."""
+    n = len(vecs)
+    left, right = (slice(0, n), slice(0, n)) if n_left is None else (slice(0, n_left), slice(n_left, n))
+    sizes = np.array([len(x) // 6 for x in vecs])
+    ids = np.concatenate([np.frombuffer(x, np.uint32, k) for x, k in zip(vecs, sizes, strict=True)])
+    tf = np.concatenate([np.frombuffer(x, np.uint16, k, 4 * k) for x, k in zip(vecs, sizes, strict=True)]).astype(np.float64)
+    row = np.repeat(np.arange(n), sizes)
+    elem, column, seen = np.unique(ids, return_inverse=True, return_counts=True)
+    weight = idf[elem >> np.uint32(32 - CELLS)].astype(np.float64)
+    whole = np.bincount(row, tf * weight[column], n)
+    # Only what two texts hold counts for intersections; it is laid out in slices of bounded size.
+    place = np.cumsum(seen > 1) - 1
+    both = seen[column] > 1
+    row, tf, column, weight = row[both], tf[both], place[column[both]], weight[seen > 1]
+    order = np.argsort(column, kind="stable")
+    row, tf, column = row[order], tf[order], column[order]
+    common, low = (np.zeros((len(whole[left]), len(whole[right]))) for _ in range(2))
+    width = max(1, (1 << 21) // n)
+    for a in range(0, len(weight), width):
+        b = min(a + width, len(weight))
+        i, j = np.searchsorted(column, (a, b))
+        held = np.zeros((n, b - a))
+        held[row[i:j], column[i:j] - a] = 1
+        common += held[left] @ held[right].T
+        low += (held[left] * weight[a:b]) @ held[right].T
+        repeated = np.unique(column[i:j][tf[i:j] > 1])
+        if len(repeated):
+            held[row[i:j], column[i:j] - a] = tf[i:j]
+            for c in repeated:
+                x, y = held[left, c - a], held[right, c - a]
+                low += weight[c] * np.minimum.outer((x - 1).clip(0), (y - 1).clip(0))
+    sizes = sizes.astype(np.float64)
+    with np.errstate(invalid="ignore", divide="ignore"):
+        return np.nan_to_num(low / (whole[left, None] + whole[None, right] - low)), np.nan_to_num(common / (sizes[left, None] + sizes[None, right] - common))
+
+
+def _stars(names: np.ndarray, x: np.ndarray, y: np.ndarray) -> list[tuple[int, int]]:
+    """(smallest, other) of each set of ``names`` that the links names[x] - names[y] join."""
+    root: dict[int, int] = {}
+
+    def find(v):
+        while root.get(v, v) != v:
+            root[v] = v = root.get(root[v], root[v])
+        return v
+
+    for u, v in zip(names[x].tolist(), names[y].tolist(), strict=True):
+        u, v = find(u), find(v)
+        if u != v:
+            root[max(u, v)] = min(u, v)
+    return [(find(v), v) for v in list(root) if find(v) != v]
+
+
+def _link_blocks(idf, least: float, plain: bool):
+    """Stars (a, b) of the linked nodes of each group: rows (list<side, node, label, vec>). Where a group has two sides,
+    the first is compared with the second, else all are with each other; nodes of one label aren't."""
 
     def run(batches):
         for batch in batches:
-            column = batch.column(0)
-            cut = column.offsets.to_numpy()
-            items = column.values
+            groups = batch.column(0)
+            cut = groups.offsets.to_numpy()
+            items = groups.values
             side, node, label = (items.field(i).to_numpy(zero_copy_only=False) for i in range(3))
-            sig = items.field(3).flatten().to_numpy().reshape(-1, K)
-            out: list[list] = [[], [], []]
-            for lo, hi in zip(cut[:-1], cut[1:], strict=True):
-                one = lo + np.flatnonzero(side[lo:hi] == 0)
-                two = lo + np.flatnonzero(side[lo:hi] == 1)
-                for i in one if len(two) else ():
-                    same = (sig[two] == sig[i]).mean(axis=1)
-                    same[label[two] == label[i]] = -1
-                    at = int(np.argmax(same))
-                    if same[at] >= least:
-                        out[0].append(int(node[i]))
-                        out[1].append(int(node[two[at]]))
-                        out[2].append(float(same[at]))
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.float64())], ["x", "y", "est"])
+            vec = items.field(3)
+            out: list[tuple[int, int]] = []
+            for lo, hi in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
+                at = lo + np.argsort(side[lo:hi], kind="stable")
+                names, labels = node[at], label[at]
+                n_left = int((side[lo:hi] == 0).sum())
+                if hi - lo < 2 or n_left == 0 or (labels == labels[0]).all():
+                    continue
+                n_left = n_left if n_left < hi - lo else None
+                weighted, same = similarities([vec[int(i)].as_py() for i in at], idf.value, n_left)
+                good = (weighted >= least) | (same >= least) if plain else weighted >= least
+                if n_left is None:
+                    good = np.triu(good, 1)
+                x, y = np.nonzero(good)
+                y = y + (n_left or 0)
+                across = labels[x] != labels[y]
+                out += _stars(labels, x[across], y[across])
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
 
     return run
 
 
-def pivot_pairs(buckets: DataFrame, labels: DataFrame, signs: DataFrame, floor: float, seed: int, pivots: int = 8) -> DataFrame:
-    """a, b: for each node that shares a bucket with another component, the likeliest of up to ``pivots`` random nodes of
-    each of its buckets. A pair a node, whatever the buckets' sizes."""
-    rows = _with_labels(buckets, labels)
-    mixed = rows.groupBy("h").agg(F.min("label").alias("l0"), F.max("label").alias("l1"), F.count("*").alias("n")).where("l0 <> l1").select("h", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
-    rows = rows.join(mixed, "h")
-    order = F.xxhash64("node", F.lit(seed))
-    chosen = rows.groupBy("h", F.pmod(order, F.lit(pivots)).alias("slot")).agg(F.min(F.struct(order.alias("o"), "node", "label", "blocks")).alias("p"))
-    chosen = chosen.select("h", "p.node", "p.label", F.explode(F.sequence(F.lit(0), F.col("p.blocks") - 1)).alias("i"), F.lit(1).alias("side"))
-    own = rows.select("h", "node", "label", F.pmod(F.xxhash64("node", F.lit(11)), F.col("blocks")).cast("int").alias("i"), F.lit(0).alias("side"))
-    dealt = own.unionByName(chosen).join(signs.select(F.col("did").alias("node"), "sig"), "node")
-    groups = dealt.groupBy("h", "i").agg(F.collect_list(F.struct("side", "node", "label", "sig")).alias("rows")).select("rows")
-    found = groups.mapInArrow(_compare(floor), "x bigint, y bigint, est double")
-    found = found.groupBy("x").agg(F.max_by("y", F.struct("est", -F.col("y"))).alias("y"))
-    return found.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-
+def _dealt(n, salt: int = 11):
+    return F.pmod(F.xxhash64("node", "t1", F.lit(salt)), n)
 
-def _with_labels(nodes: DataFrame, labels: DataFrame, name: str = "node") -> DataFrame:
-    return nodes.join(labels.withColumnRenamed("node", name), name, "left").withColumn("label", F.coalesce("label", name))
 
-
-def _join_blocks(idf, least: float, floor: float):
-    """Verified links across components in each group, one for each two components of the group at most."""
-
-    def run(batches):
-        for batch in batches:
-            column, bands = batch.column(0), batch.column(1).to_numpy()
-            cut = column.offsets.to_numpy()
-            items = column.values
-            side, node, label = (items.field(i).to_numpy(zero_copy_only=False) for i in range(3))
-            sig = items.field(3).flatten().to_numpy().reshape(-1, BANDS, K // BANDS)
-            vecs = items.field(4)
-            out: list[tuple[int, int]] = []
-            for lo, hi, band in zip(cut[:-1], cut[1:], bands, strict=True):
-                root: dict[int, int] = {}
-
-                def find(x, root=root):
-                    while root.get(x, x) != x:
-                        x = root[x]
-                    return x
-
-                one = lo + np.flatnonzero(side[lo:hi] == 0)
-                two = lo + np.flatnonzero(side[lo:hi] == 1)
-                two = two if len(two) else one
-                for i in one:
-                    same = sig[two] == sig[i]
-                    likely = same.mean(axis=(1, 2)) >= floor
-                    # Two nodes are compared in the first band that they share, and nowhere else.
-                    likely &= (label[two] != label[i]) & (same.all(axis=2).argmax(axis=1) == band)
-                    for j in two[likely]:
-                        x, y = find(label[i]), find(label[j])
-                        if x != y and max(similarity(vecs[int(i)].as_py(), vecs[int(j)].as_py(), idf.value)) >= least:
-                            root[max(x, y)] = min(x, y)
-                            out.append((int(node[i]), int(node[j])))
-            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
-
-    return run
+def block_links(buckets: DataFrame, vecs: DataFrame, link) -> DataFrame:
+    """Links inside the blocks of each bucket (h, n, node, t1). Pivots are in all blocks of their bucket."""
+    blocks = F.ceil(F.col("n") / BLOCK)
+    pivot = (blocks > 1) & (_dealt(F.col("n"), 12) < PIVOTS)
+    where = F.when(pivot, F.sequence(F.lit(0).cast("long"), blocks - 1)).otherwise(F.array(_dealt(blocks)))
+    dealt = buckets.select("h", "node", "t1", F.explode(where).alias("i")).join(vecs, ["node", "t1"])
+    rows = F.collect_list(F.struct(F.lit(0).alias("side"), "node", F.col("node").alias("label"), "vec"))
+    return dealt.groupBy("h", "i").agg(rows.alias("rows")).select("rows").mapInArrow(link, "a bigint, b bigint")
 
 
-def remaining_links(buckets: DataFrame, labels: DataFrame, signs: DataFrame, texts: DataFrame, idf, least: float, floor: float) -> DataFrame:
-    """Links (a, b) between nodes that share a bucket and lie in different components. Blocks of the bucket's largest
-    component (side 1) meet blocks of the others, which also meet each other; the dealing is by a hash, so blocks are of
-    about BLOCK nodes, whatever the bucket. Only links leave the blocks, not pairs."""
-    rows = _with_labels(buckets, labels)
+def remaining_links(buckets: DataFrame, labels: DataFrame, vecs: DataFrame, link) -> DataFrame:
+    """Links (a, b) between components that share a bucket of several blocks. Blocks of the bucket's largest component
+    (side 1) meet blocks of the others, which also meet each other."""
+    rows = buckets.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     by_label = rows.groupBy("h", "label").agg(F.count("*").alias("n"))
     mixed = by_label.groupBy("h").agg(F.count("*").alias("parts"), F.max_by("label", F.struct("n", "label")).alias("main"), F.sum("n").alias("all"), F.max("n").alias("n_main")).where("parts > 1")
+    mixed = mixed.select("h", "main", F.ceil((F.col("all") - F.col("n_main")) / BLOCK).cast("int").alias("rest_blocks"), F.ceil(F.col("n_main") / BLOCK).cast("int").alias("main_blocks"))
     rows = table(rows.join(mixed, "h"), "mixed")
-    nodes = rows.select(F.col("node").alias("did")).distinct()
-    rows = rows.join(signs.select(F.col("did").alias("node"), "sig"), "node").join(vectors_of(nodes, texts).select(F.col("did").alias("node"), "vec"), "node")
-    rows = rows.withColumns({"rest_blocks": F.ceil((F.col("all") - F.col("n_main")) / BLOCK).cast("int"), "main_blocks": F.ceil(F.col("n_main") / BLOCK).cast("int")})
-    mine = lambda n: F.pmod(F.xxhash64("node", F.lit(11)), n).cast("int")
-    is_main = F.col("label") == F.col("main")
     upto = lambda n: F.sequence(F.lit(0), n - 1)
     key = lambda i, kind, j, side: F.struct(i.alias("i"), F.lit(kind).alias("kind"), j.alias("j"), F.lit(side).alias("side"))
-    m, r = mine(F.col("main_blocks")), mine(F.col("rest_blocks"))
+    m, r = (_dealt(F.col(c)).cast("int") for c in ("main_blocks", "rest_blocks"))
     of_main = F.transform(upto(F.col("rest_blocks")), lambda i: key(i, 0, m, 1))
     # Among the rest, block i meets block j >= i: as side 0 there, as side 1 with those before.
     of_rest = F.concat(
@@ -298,53 +308,43 @@ def remaining_links(buckets: DataFrame, labels: DataFrame, signs: DataFrame, tex
         F.transform(F.sequence(r, F.col("rest_blocks") - 1), lambda j: key(r, 1, j, 0)),
         F.filter(F.transform(upto(F.col("rest_blocks")), lambda i: key(i, 1, r, 1)), lambda k: k["i"] < k["j"]),
     )
-    dealt = rows.select("h", "band", "node", "label", "sig", "vec", F.explode(F.when(is_main, of_main).otherwise(of_rest)).alias("k")).select("h", "band", "k.i", "k.kind", "k.j", "k.side", "node", "label", "sig", "vec")
-    groups = dealt.groupBy("h", "i", "kind", "j").agg(F.collect_list(F.struct("side", "node", "label", "sig", "vec")).alias("rows"), F.first("band").alias("band"))
-    return groups.select("rows", "band").mapInArrow(_join_blocks(idf, least, floor), "a bigint, b bigint")
+    dealt = rows.select("h", "node", "t1", "label", F.explode(F.when(F.col("label") == F.col("main"), of_main).otherwise(of_rest)).alias("k")).select("h", "k.*", "node", "t1", "label")
+    groups = dealt.join(vecs, ["node", "t1"]).groupBy("h", "i", "kind", "j").agg(F.collect_list(F.struct("side", "node", "label", "vec")).alias("rows"))
+    return groups.select("rows").mapInArrow(link, "a bigint, b bigint")
 
 
-def classes(docs: DataFrame, least: float = 0.8, floor: float = 0.6, pivot_floor: float = 0.4, rounds: int = 2) -> DataFrame:
-    """did, class_id for every non-null doc_id. ``floor``: of the 64 samples two texts of weighted similarity 0.8 agree
-    in under 0.6 with probability 1e-4; ``rounds`` of pivots come before the comparison of all that is left."""
+def classes(docs: DataFrame, least: float = 0.8, plain: bool = True) -> DataFrame:
+    """did, class_id for every non-null doc_id. Without ``plain`` only weighted similarities make links."""
     sc = docs.sparkSession.sparkContext
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("did"), F.col("text").cast("string").alias("text"))
     idf = sc.broadcast(idf_table(texts))
-    signs = table(texts.mapInArrow(_sign(idf), "did bigint, n_words int, t1 bigint, t2 bigint, sig array<int>"), "signs")
+    signs = table(texts.mapInArrow(_sign(idf, plain), "did bigint, n_words int, t1 bigint, t2 bigint, keys array<bigint>"), "signs")
     worded = signs.where("n_words > 0")
-    # Equal texts: one node, the smallest id; further rows are its members.
-    heads = table(worded.groupBy("t1", "t2").agg(F.min("did").alias("head"), F.count("*").alias("n")), "heads")
-    repeated = heads.where("n > 1").select("t1", "t2", "head")
-    members = table(worded.select("did", "t1", "t2").join(repeated, ["t1", "t2"]).select(F.col("did").alias("a"), F.col("head").alias("b")).where("a <> b").distinct(), "members")
-    nodes = table(worded.join(heads.select("t1", "t2", "head"), ["t1", "t2"]).where("did = head").select("did", "sig").dropDuplicates(["did"]), "nodes")
-    per = K // BANDS
-    bands = F.array(*[F.xxhash64(F.lit(b), *[F.col("sig")[b * per + i] for i in range(per)]) for b in range(BANDS)])
-    rows = nodes.select(F.col("did").alias("node"), F.posexplode(bands).alias("band", "h"))
-    shared = rows.groupBy("h").agg(F.count("*").alias("n"), F.min("node").alias("leader")).where("n > 1")
-    buckets = table(rows.join(shared.select("h", "leader"), "h"), "buckets")
-    # First links: each node and the leader with which it shares most buckets.
-    stars = buckets.where("node <> leader").groupBy("node", "leader").agg(F.count("*").alias("n"))
-    stars = stars.groupBy("node").agg(F.max_by("leader", F.struct("n", -F.col("leader"))).alias("leader")).select(F.col("leader").alias("a"), F.col("node").alias("b"))
-    stars = table(stars, "stars")
-    links = table(verified(stars, texts, idf, least), "verified")
-    labels = table(components(links), "labels")
-    buckets = buckets.select("h", "band", "node")
-    for seed in range(rounds):  # pivots: a pair a node
-        more = table(pivot_pairs(buckets, labels, nodes, pivot_floor, seed).join(stars, ["a", "b"], "left_anti"), "pivots")
-        if more.isEmpty():
-            break
-        stars = table(stars.unionByName(more), "tried")
-        links = table(links.unionByName(verified(more, texts, idf, least)), "verified")
+    # Equal texts: one row under the smallest id; the others are its members.
+    heads = table(worded.groupBy("t1", "t2").agg(F.min("did").alias("node"), F.count("*").alias("n"), F.first("keys").alias("keys")), "heads")
+    repeated = heads.where("n > 1").select("t1", "t2", "node")
+    members = worded.select("did", "t1", "t2").join(repeated, ["t1", "t2"]).select(F.col("did").alias("a"), F.col("node").alias("b")).where("a <> b")
+    # Buckets of two texts or more; of those with the same texts one.
+    rows = heads.select("node", "t1", F.explode("keys").alias("h"))
+    shared = rows.groupBy("h").agg(F.count("*").alias("n"), F.min("node").alias("first"), F.bit_xor(F.xxhash64("node", "t1")).alias("texts")).where("n > 1")
+    shared = shared.groupBy("n", "first", "texts").agg(F.min("h").alias("h")).select("h", "n")
+    buckets = table(rows.join(shared, "h"), "buckets")
+    vecs = sets_of(buckets.select("node", "t1").distinct(), texts)
+    link = _link_blocks(idf, least, plain)
+    links = table(block_links(buckets, vecs, link).distinct(), "links")
+    large = buckets.where(F.col("n") > BLOCK).select("h", "node", "t1")
+    if not large.isEmpty():
         labels = table(components(links), "labels")
-    # What still shares a bucket across components.
-    links = links.unionByName(remaining_links(buckets, labels, nodes, texts, idf, least, floor)).unionByName(members)
-    labels = components(links)
+        links = labels.select(F.col("node").alias("a"), F.col("label").alias("b")).unionByName(remaining_links(large, labels, vecs, link))
+    labels = components(links.unionByName(members))
     return texts.select("did").distinct().join(labels.withColumnRenamed("node", "did"), "did", "left").select("did", F.coalesce("label", "did").alias("class_id"))
 
 
 def keep_one(docs: DataFrame, least: float = 0.8) -> DataFrame:
     """``docs`` without the documents that aren't the smallest id of their class. Null ids stay."""
-    gone = table(classes(docs, least).where("did <> class_id").select(F.col("did").alias("__did")), "gone")
-    return docs.join(gone, docs["doc_id"].cast("long") == F.col("__did"), "left_anti")
+    (key,) = fresh(docs, "__did")
+    gone = table(classes(docs, least).where("did <> class_id").select(F.col("did").alias(key)), "gone")
+    return docs.join(gone, docs["doc_id"].cast("long") == F.col(key), "left_anti")
 
 
 def op6_near_dedup(spark, sf_dir: str) -> DataFrame:
