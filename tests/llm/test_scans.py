@@ -71,6 +71,27 @@ def test_added_kinds_and_scores():
     assert secrets.redact("a token=abcdefghijkl b", secrets.spans("a token=abcdefghijkl b")) == "a [assign] b"
 
 
+def test_numbers_of_any_length():
+    assert pii.spans("0" * 5000 + "1.2.3.4 and 1.2.3." + "9" * 5000)[0][:3] == ("ip", 0, 5007)
+    assert secrets.spans("0" * 6000)[0] == ("hex", 0, 6000)
+
+
+def test_context_is_whole_words_on_both_sides():
+    score = lambda t: pii.spans(t)[0][3]
+    assert score("ship 10.0.0.1") == score("10.0.0.1") == 0.6 and score("IP: 10.0.0.1") == score("10.0.0.1 is our server") == 0.9
+    assert score("hotel +49 30 123456") == 0.6 and score("Tel. +49 30 123456") == 0.9
+    assert score("xxhost" + " " * 36 + "10.0.0.1") == 0.6  # the window cuts the word
+    assert pii.spans("part 123-45-6789") == [] and [x[0] for x in pii.spans("SSN 123-45-6789")] == ["ssn"] and pii.spans("SSN 000-45-6789") == []
+
+
+def test_masked_texts(spark):
+    rows = [(1, "mail a@b.co or a@b.co", "k"), (2, None, "k"), (3, "", "k"), (4, "ssn 123-45-6789.", "k")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, spans string")
+    got = {r["doc_id"]: r["text"] for r in pii.masked(df).collect()}
+    assert got == {1: "mail [email] or [email]", 2: None, 3: "", 4: "ssn [ssn]."} and pii.masked(df).columns == df.columns
+    assert pii.masked(df.limit(0)).count() == 0
+
+
 def test_nulls_and_empty_tables(spark):
     df = spark.createDataFrame([(1, None, "z"), (None, "mail a@b.co", "z"), (2, "", "z")], "doc_id long, text string, spans string")
     assert sorted((r[0] is None, len(r[1])) for r in pii.find(df).collect()) == [(False, 0), (False, 0), (True, 1)]
