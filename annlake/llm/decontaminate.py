@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import order_id, row_id, slices, table
+from .common import fresh, order_id, row_id, slices, table
 from .words import Words
 
 SHINGLE = 5
@@ -137,9 +137,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, bits:
 
 def clean(docs: DataFrame, benchmark: DataFrame, window: int = 10) -> DataFrame:
     """The documents that hold no window."""
-    bad = contamination(docs, benchmark, window).where("n_hit > 0").select(F.col("did").alias("__did"), F.col("rid").alias("__rid"))
-    keyed = docs.select("*", order_id().alias("__did"), row_id().alias("__rid"))
-    return keyed.join(bad, ["__did", "__rid"], "left_anti").select(*docs.columns)
+    did, rid = fresh(docs, "__did", "__rid")
+    bad = contamination(docs, benchmark, window).where("n_hit > 0").select(F.col("did").alias(did), F.col("rid").alias(rid))
+    keyed = docs.select("*", order_id().alias(did), row_id().alias(rid))
+    return keyed.join(bad, [did, rid], "left_anti").select(*docs.columns)
 
 
 def op5_decontaminate(spark, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import BLANKS, ascii_lower, order_id, row_id, table, text_of
+from .common import BLANKS, ascii_lower, fresh, order_id, row_id, table, text_of
 
 
 def _lines() -> Column:
@@ -57,12 +57,12 @@ def keep_runs(docs: DataFrame, min_chars: int = 10, hot_rows: int = 1000, max_ho
 
 def apply(docs: DataFrame, min_chars: int = 10, text_col: str = "kept_text") -> DataFrame:
     """``docs`` with n_lines, n_dropped and the kept text. A document whose lines all go keeps an empty text."""
-    names = {"did": "__did", "rid": "__rid", "n_dropped": "__n_dropped", "kept": "__kept"}
-    runs = keep_runs(docs, min_chars).withColumnsRenamed(names)
-    joined = docs.select("*", order_id().alias("__did"), row_id().alias("__rid")).join(runs, ["__did", "__rid"], "left")
-    pieces = F.flatten(F.transform("__kept", lambda r: F.slice(_lines(), r["start"] + 1, r["length"])))
-    kept = F.when(F.col("__kept").isNull(), text_of()).otherwise(F.array_join(pieces, "\n"))
-    return joined.select(*[c for c in docs.columns if c not in ("n_lines", "n_dropped", text_col)], F.size(_lines()).cast("long").alias("n_lines"), F.coalesce("__n_dropped", F.lit(0)).cast("long").alias("n_dropped"), kept.alias(text_col))
+    did, rid, gone, runs_ = fresh(docs, "__did", "__rid", "__n_dropped", "__runs")
+    runs = keep_runs(docs, min_chars).withColumnsRenamed({"did": did, "rid": rid, "n_dropped": gone, "kept": runs_})
+    joined = docs.select("*", order_id().alias(did), row_id().alias(rid)).join(runs, [did, rid], "left")
+    pieces = F.flatten(F.transform(runs_, lambda r: F.slice(_lines(), r["start"] + 1, r["length"])))
+    kept = F.when(F.col(runs_).isNull(), text_of()).otherwise(F.array_join(pieces, "\n"))
+    return joined.select(*[c for c in docs.columns if c not in ("n_lines", "n_dropped", text_col)], F.size(_lines()).cast("long").alias("n_lines"), F.coalesce(gone, F.lit(0)).cast("long").alias("n_dropped"), kept.alias(text_col))
 
 
 def op1_line_dedup(spark, sf_dir: str) -> DataFrame:

@@ -184,10 +184,10 @@ class Lookup:
     """Open addressing over whole arrays."""
 
     def __init__(self, keys: np.ndarray, logp: np.ndarray, back: np.ndarray):
-        self.bits = max(4, int(len(keys) * 3).bit_length())
+        self.bits = max(4, int(len(keys) * 1.6).bit_length())
         size = 1 << self.bits
         self.keys, self.used = np.zeros(size, U64), np.zeros(size, bool)
-        self.logp, self.back = np.zeros(size, np.float32), np.zeros(size, np.float32)
+        self.logp, self.back = np.zeros(size), np.zeros(size)
         todo = np.arange(len(keys))
         slot = self._slot(keys)
         while len(todo):
@@ -275,7 +275,7 @@ class Model:
         self.rows, self.sent = rows, None
         if rows.count() > small_model:
             return
-        known = rows.where("ord > 0").select("gram", F.col("logp").cast("float"), F.col("back").cast("float")).toArrow()
+        known = rows.where("ord > 0").select("gram", "logp", "back").toArrow()
         unknown = {r["lang"]: float(r["logp"]) for r in rows.where("ord = 0").select("lang", "logp").collect()}  # a row per language
         lookup = Lookup(known["gram"].to_numpy().view(U64), known["logp"].to_numpy(), known["back"].to_numpy())
         sc = rows.sparkSession.sparkContext
@@ -402,6 +402,12 @@ def judge(docs: DataFrame, labels: DataFrame, kept: list[str], spread: float = S
     return judged.select(*kept, F.col("__n").alias("n_scored"), F.exp(loss).alias("perplexity"), F.exp(limit).alias("threshold"), (F.coalesce(loss <= limit, F.lit(True)) & ordinary).alias("keep"))
 
 
+def kept(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The documents that :func:`judge` keeps, with their columns, whatever these are called."""
+    safe = [c if c in ("doc_id", "lang", "text") else f"column_{i}" for i, c in enumerate(docs.columns)]
+    return judge(docs.toDF(*safe), labels, safe).where("keep").select(*safe).toDF(*docs.columns)
+
+
 def op3_quality(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "lang", "text")
     return judge(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), ["doc_id"])

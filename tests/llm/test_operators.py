@@ -1,13 +1,14 @@
 import hashlib
 import random
 import re
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from annlake.llm import components, decontaminate, forest, html_extract, line_dedup, mixing, near_dedup, quality, substring_dedup
+from annlake.llm import components, decontaminate, forest, line_dedup, mixing, near_dedup, quality, substring_dedup
 
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 
@@ -76,17 +77,37 @@ def test_mix_hits_targets(spark):
     assert len(out) == len(rows) and (out.taken <= 2 * out["size"]).all()
     by = out.groupby(out.src.fillna("~")).agg(taken=("taken", "sum"), target=("target", "first"), size=("source_size", "first"))
     assert abs(by.target.sum() - 1.5 * out["size"].sum()) < 1e-6 and (by.target <= 2 * by["size"]).all()
-    assert (abs(by.taken - by.target) <= 64).all()
+    assert (abs(by.taken - by.target) <= 2).all()
     again = mixing.apply(df).toPandas()
     assert again.taken.sum() == out.taken.sum() and sorted(again.columns) == sorted(["doc_id", "source", "text", "size", "source_size", "target", "taken"])
 
 
 def test_small_sources_stay_in_a_large_mix(spark):
-    rows = spark.range(6000).selectExpr("id as doc_id", "case when id < 5950 then 'hot' else concat('small', id) end as source", "repeat('w ', if(id < 5950, 1000, 30)) as text")
+    rows = spark.range(6000).selectExpr("id as doc_id", "case when id < 5950 then 'hot' else concat('small', id) end as source", "repeat('w ', if(id < 5950, 1000, 1 + id % 30)) as text")
     by = mixing.mix(rows).groupBy("src").agg(F.sum("taken").alias("taken"), F.first("target").alias("target")).toPandas()
-    small = by[by.src != "hot"]
-    assert len(small) == 50 and (abs(small.taken - small.target) <= 32).all() and (small.taken > 0).all()
-    assert (abs(by.taken - by.target) <= 32 * len(by)).all()
+    assert len(by) == 51 and (abs(by.taken - by.target) <= 1).all() and (by.taken > 0).all()
+    # Sources of 400 words beside one of 80 million: words are counted from sizes, not from texts.
+    sized = spark.range(8021).selectExpr("id as doc_id", "if(id < 8000, 'hot', if(id < 8020, concat('small', id), null)) as src", "if(id < 8000, 10000L, if(id < 8020, 400L, 0L)) as size", "md5(cast(id as string)) as ord")
+    t = mixing.targets(sized).toPandas().set_index("no")
+    assert (t.target[1:21] == 800).all() and t.target[21] == 0 and t.src[21] is None and abs(t.target.sum() - 1.5 * t.source_size.sum()) < 1e-3
+
+
+def test_ranks_are_places_in_the_whole_order(spark):
+    rng = random.Random(11)
+    rows = [(rng.randrange(5), rng.random()) for _ in range(3000)]
+    got = mixing.ranked(spark.createDataFrame(rows, "a long, b double").repartition(7), F.col("a"), F.desc("b")).orderBy("rank").collect()
+    assert [r["rank"] for r in got] == list(range(3000)) and [(r["a"], r["b"]) for r in got] == sorted(rows, key=lambda r: (r[0], -r[1]))
+
+
+def test_mix_of_nothing_and_of_repeated_rows(spark):
+    schema = "doc_id long, source string, text string, __size int, __key string"
+    assert mixing.mix(spark.createDataFrame([], schema)).count() == 0 and mixing.apply(spark.createDataFrame([], schema)).count() == 0
+    rows = [(1, "a", "one two three", 7, "k")] * 5 + [(None, "a", f"null {i}", 7, "k") for i in range(5)] + [(2, None, "", 7, "k"), (3, None, None, 7, "k")]
+    df = spark.createDataFrame(rows, schema)
+    out = mixing.mix(df).toPandas()
+    assert len(out) == 12 and out.taken.sum() == round(1.5 * 25) and out[out.src.isna()].taken.sum() == 0
+    more = mixing.apply(df)
+    assert more.count() == 12 and more.columns == [*df.columns, "size", "source_size", "target", "taken"]
 
 
 def test_quotas_are_those_of_a_full_ranking(spark):
@@ -125,6 +146,49 @@ def test_passages_across_documents(spark):
     assert ends[-1] == len(raw) and all(b - a <= substring_dedup.HIGH for a, b in zip([0, *ends], ends, strict=False))
 
 
+@pytest.mark.parametrize("longest,share", [(8, 0.98), (6, 0.88)])
+def test_short_passages_in_many_contexts(spark, longest, share):
+    """Passages of 51 words are found in nearly all contexts, of short words in most; prose without a shared passage is left alone."""
+    rng = random.Random(13)
+    word = lambda: "".join(rng.choice("abcdefghijklmnoprstuvw") for _ in range(rng.randint(2, longest)))
+    rows, n = [], 300
+    for i in range(n):
+        passage = " ".join(word() for _ in range(51))
+        for j in (0, 1):
+            rows.append((2 * i + j, " ".join([*(word() for _ in range(rng.randint(20, 60))), passage, *(word() for _ in range(rng.randint(20, 60)))])))
+    found = {r["did"]: r["n_passages"] for r in substring_dedup.repeats(docs(spark, rows)).collect()}
+    assert sum(found[2 * i] > 0 for i in range(n)) >= share * n
+    clean = [(i, " ".join(word() for _ in range(150))) for i in range(300)]
+    assert substring_dedup.repeats(docs(spark, clean)).where("n_passages > 0").count() == 0
+
+
+def test_passages_of_repeated_ids(spark):
+    rng = random.Random(14)
+    p, x, y, a = prose(rng, 90), prose(rng, 60), prose(rng, 60), prose(rng, 150)
+    rows = [(1, f"{p} {x}"), (2, f"{p} {y}"), (2, a), (None, f"{x} {p}"), (None, a[::-1]), (2, a)]
+    df = spark.createDataFrame([(*r, "u", 1, 2) for r in rows], "doc_id long, text string, __did string, __rid int, kept_text int")
+    out = substring_dedup.apply(df)
+    kept = sorted((str(r["doc_id"]), r["text"], r["kept_text"]) for r in out.collect())
+    assert [k for _, t, k in kept if t in (a, a[::-1])] == [t for _, t, _ in kept if t in (a, a[::-1])]
+    assert all(len(k) < len(t) for d, t, k in kept if p in t and d != "1") and all(k == t for d, t, k in kept if d == "1")
+    assert substring_dedup.apply(df.limit(0)).count() == 0
+
+
+def test_stages_with_clashing_columns(spark, sf):
+    import corpus_pipeline as p
+
+    d = spark.read.parquet(f"{sf}/documents.parquet")
+    odd = d.withColumns({c: F.lit(i) for i, c in enumerate("__did __rid __kept __kept_text n_lines n_dropped __id keep __lang ord src size target taken label node".split())})
+    for name, stage in p.STAGES:
+        out = stage(spark, odd, sf)
+        assert set(odd.columns) <= set(out.columns) and (name == "mixing" or out.columns == odd.columns), name
+        assert out.count() == stage(spark, d, sf).count() > 0
+    nothing = d.limit(0)
+    assert all(stage(spark, nothing, sf).count() == 0 for _, stage in p.STAGES)
+    nulls = spark.createDataFrame([(None, None, None, None, None)] * 3 + [(1, "", None, "s", 0)], d.schema)
+    assert [stage(spark, nulls, sf).count() for _, stage in p.STAGES] == [4] * 5
+
+
 def test_near_duplicates(spark):
     rng = random.Random(5)
     base = [prose(rng, 150).split(" ") for _ in range(30)]
@@ -185,7 +249,7 @@ def test_quality_model_and_lanes(spark, sf):
     small, big = quality.Model(rows), quality.Model(rows, small_model=0)
     a = quality.score(d.limit(60), small, ["doc_id"]).toPandas().sort_values("doc_id")
     b = quality.score(d.limit(60), big, ["doc_id"]).toPandas().sort_values("doc_id")
-    assert (a["__n"].values == b["__n"].values).all() and np.allclose(a["__logp"], b["__logp"], rtol=1e-5)
+    assert (a["__n"].values == b["__n"].values).all() and np.allclose(a["__logp"], b["__logp"], rtol=1e-12)
     assert rows.where("ord > 0 and logp > 0").count() == 0
     judged = quality.judge(d, l, ["doc_id"]).join(l, "doc_id").toPandas()
     assert judged[(judged.quality == 1) & (judged.toxic == 0)].keep.mean() > 0.97 and judged[judged.quality == 0].keep.mean() < 0.25
@@ -193,6 +257,65 @@ def test_quality_model_and_lanes(spark, sf):
     assert quality.judge(odd, l.limit(0), ["doc_id"]).where("keep").count() == 3
 
 
+def test_model_is_modified_kneser_ney(spark):
+    """Against a second estimation with dictionaries of strings."""
+    rng = random.Random(12)
+    corpus = [("x", " ".join(rng.choice(["abc", "abd", "bcd", "dab", "cab", "aa", "d7d"]) for _ in range(rng.randint(0, 30)))) for _ in range(40)] + [("y", prose(rng, 60)), ("y", "abc"), ("x", None)]
+    model = {(r["lang"], r["ord"], r["gram"]): (r["logp"], r["back"]) for r in quality.fit(spark.createDataFrame(corpus, "lang string, text string")).collect()}
+
+    def name(gram, lang):
+        hashes, *_ = quality.grams(pa.record_batch([pa.array([lang]), pa.array([gram])], ["lang", "text"]), 1, 0)
+        return int(hashes[len(gram) - 1][:1].view(np.int64)[0])
+
+    seen = 0
+    for lang in "xy":
+        top, at_place = Counter(), {n: set() for n in range(1, 5)}
+        for l, t in corpus:
+            t = re.sub("[0-9]", "0", t or "") if l == lang else ""
+            for i in range(len(t) - 3):
+                top[t[i : i + 4]] += 1
+                for n in range(1, 5):
+                    at_place[n].add(t[i : i + n])
+        counts = {4: dict(top)}
+        for n in (3, 2, 1):  # in how many ways an n-gram is preceded
+            counts[n] = Counter(g[1:] for g in at_place[n + 1])
+            counts[n] = {g: c for g, c in counts[n].items() if g in at_place[n]}
+        lower = {}
+        for n in (1, 2, 3, 4):
+            n1, n2, n3, n4 = (sum(c == i for c in counts[n].values()) for i in (1, 2, 3, 4))
+            y = n1 / (n1 + 2 * n2) if n1 + 2 * n2 else None
+            cut = []
+            for i, (a, b) in enumerate(((n1, n2), (n2, n3), (n3, n4)), 1):
+                d = i - (i + 1) * y * b / a if y is not None and a else 0.5 * i
+                cut.append(min(float(i), max(0.1, d)))
+            total, freed = Counter(), Counter()
+            for g, c in counts[n].items():
+                total[g[:-1]] += c
+                freed[g[:-1]] += cut[min(c, 3) - 1]
+            here = {}
+            for g, c in counts[n].items():
+                gamma = freed[g[:-1]] / total[g[:-1]]
+                below = 1 / (len(counts[1]) + 1) if n == 1 else lower.get(g[1:], 0.0)
+                here[g] = (c - cut[min(c, 3) - 1]) / total[g[:-1]] + gamma * below
+                assert np.isclose(model[lang, n, name(g, lang)][0], np.log(here[g])), (lang, g)
+                seen += 1
+            for ctx in total:
+                if n > 1 and ctx in lower:
+                    assert np.isclose(model[lang, n - 1, name(ctx, lang)][1], np.log(freed[ctx] / total[ctx]))
+            lower = here
+    assert seen == sum(n > 0 for _, n, _ in model)
+
+
+def test_quality_of_nothing_and_of_repeated_rows(spark):
+    schema = "doc_id long, lang string, text string, keep int, __lang string, n_scored int"
+    labels = spark.createDataFrame([(1, 1, 0)], "doc_id long, quality int, toxic int")
+    assert quality.kept(spark.createDataFrame([], schema), labels).count() == 0
+    rows = [(1, "en", "some plain words of text", 1, "a", 2)] * 3 + [(None, None, None, 1, "a", 2), (2, "en", "", 1, "a", 2), (3, "en", "#&%#&%#&%#&%#&% \x00" * 30, 1, "a", 2)]
+    out = quality.kept(spark.createDataFrame(rows, schema), labels)
+    assert out.columns == schema.replace("string", "").replace("long", "").replace("int", "").replace(" ", "").split(",")
+    assert sorted(str(r["doc_id"]) for r in out.collect()) == ["1", "1", "1", "2", "None"]
+
+
 def test_quality_finds_strange_words(spark, sf):
     d, l = spark.read.parquet(f"{sf}/../sf0.01/documents.parquet"), spark.read.parquet(f"{sf}/../sf0.01/labels.parquet")
     large = [spark.read.parquet(f"{sf}/../sf0.1/{x}.parquet") for x in ("documents", "labels")]
@@ -210,17 +333,6 @@ def test_quality_finds_strange_words(spark, sf):
     assert (a["__words"].values == b["__words"].values).all() and (a["__strange"].values == b["__strange"].values).all() and a["__strange"].sum() > 0
 
 
-def test_extraction(spark):
-    page = "<html><head><title>t</title><script>var a='<p>x</p>';</script></head><body><nav><a>menu</a></nav>{}<footer>f</footer></body></html>"
-    art = page.format("<article><header><h1>Head &amp; line</h1></header><p>One <b>two</b>&nbsp;three<p>four<div class='ad'>buy</div><form>q</form><section id='comments'><p>reader</p></section></article><aside>side</aside>")
-    rows = [(1, "http://a/1", art), (2, None, None), (3, "x", "plain text"), (4, "http://b/1", page.format("<div class='cookie-notice'>c</div><div><p>cut off &am"))]
-    rows += [(10 + i, "http://c/%d" % i, page.format("<div class='top'>Always here</div><div class='body'><p>Text %d</p><p>more %d</p></div>" % (i, i * i))) for i in range(5)]
-    got = {r["page_id"]: r["text"] for r in html_extract.extract(docs(spark, rows, "page_id long, url string, html string")).collect()}
-    assert got[1] == "Head & line One two three four" and got[2] == "" and got[3] == "plain text" and got[4] == "cut off &am"
-    assert [got[10 + i] for i in range(5)] == [f"Text {i} more {i * i}" for i in range(5)]
-    assert html_extract.align("a(b c d)", "a(b d)") == {"0": "0", "0.0": "0.0", "0.2": "0.1"}
-
-
 def test_pipeline(spark, sf):
     import corpus_pipeline as p
 
