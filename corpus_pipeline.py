@@ -16,17 +16,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from annlake.llm import decontaminate, line_dedup, mixing, near_dedup, quality
-from annlake.llm.common import read, table
+from annlake.llm.common import fresh, read, table
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    judged = quality.judge(docs, read(spark, sf_dir, "labels"), docs.columns)
-    return judged.where("keep").select(*docs.columns)
+    return quality.kept(docs, read(spark, sf_dir, "labels"))
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = line_dedup.apply(docs, text_col="__kept")
-    new = {"text": F.when(docs["text"].isNull(), None).otherwise(F.col("__kept")), "n_chars": F.length("__kept").cast("long")}
+    (kept,) = fresh(docs, "__kept_text")
+    out = line_dedup.apply(docs.withColumnsRenamed({"n_lines": f"{kept}_lines", "n_dropped": f"{kept}_dropped"}), text_col=kept)
+    out = out.drop("n_lines", "n_dropped").withColumnsRenamed({f"{kept}_lines": "n_lines", f"{kept}_dropped": "n_dropped"})
+    new = {"text": F.when(F.col("text").isNull(), None).otherwise(F.col(kept)), "n_chars": F.length(kept).cast("long")}
     return out.select(*[new[c].alias(c) if c in new else F.col(c) for c in docs.columns])
 
 
