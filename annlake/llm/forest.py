@@ -33,8 +33,8 @@ from pyspark.sql import functions as F
 from .common import table
 
 #: Parts of a tree that queries may ask for, smallest first.
-SHARES = tuple(2.0**-i for i in range(14, -1, -1))
-FEWEST = 16
+SHARES = tuple(2.0 ** (-i / 4) for i in range(56, -1, -1))
+FEWEST = 64
 _TREE = 1 << 20
 
 
@@ -85,18 +85,25 @@ class Forest:
         return low, low | ((np.uint64(1) << cut) - np.uint64(1))
 
     def held(self, keys: np.ndarray) -> np.ndarray:
-        """(bits + 1) x queries: what the ranges of each prefix length hold of the sample, in all trees."""
-        out = np.zeros((self.bits + 1, keys.shape[1]), np.int64)
+        """(bits + 1) x trees x queries: what the range of each prefix length holds of the sample."""
+        out = np.zeros((self.bits + 1, *keys.shape), np.int64)
         for depth in range(self.bits + 1):
             low, high = self._bounds(keys, depth)
             for t in range(self.trees):
-                out[depth] += np.searchsorted(self.sorted[t], high[t], "right") - np.searchsorted(self.sorted[t], low[t], "left")
+                out[depth, t] = np.searchsorted(self.sorted[t], high[t], "right") - np.searchsorted(self.sorted[t], low[t], "left")
         return out
 
     def depths(self, held: np.ndarray, share: float) -> np.ndarray:
-        """The longest prefix length at which all trees together hold ``share`` of their entries."""
-        enough = held >= min(1.0, share) * self.trees * self.sorted.shape[1]
-        return self.bits - np.argmax(enough[::-1], axis=0)
+        """trees x queries: the prefix lengths at which the trees together hold ``share`` of their entries. All trees
+        ascend together; in the last step one after the other, until there are enough."""
+        want = min(1.0, share) * self.trees * self.sorted.shape[1]
+        whole = held.sum(axis=1)
+        depth = self.bits - np.argmax((whole >= want)[::-1], axis=0)
+        below = np.minimum(depth + 1, self.bits)
+        q = np.arange(held.shape[2])
+        gained = np.cumsum(held[depth, :, q] - held[below, :, q], axis=1) + whole[below, q][:, None]
+        enough = np.argmax(gained >= want, axis=1)
+        return np.where(np.arange(self.trees)[:, None] <= enough, depth, below)
 
     def routes(self, queries: np.ndarray) -> list[np.ndarray]:
         """The cells that each query meets."""
@@ -117,13 +124,12 @@ class Forest:
             depth = self.depths(held, self.share)
             found = total = 0
             for q, other in enumerate(near):
-                cut = np.uint64(self.bits - depth[q])
+                cut = (self.bits - depth[:, q, None]).astype(np.uint64)
                 found += int(((other >> cut) == (keys[:, q, None] >> cut)).any(axis=0).sum())
                 total += other.shape[1]
             if found >= recall * total:
                 break
-        n = self.sorted.shape[1]
-        self.cut(max(FEWEST, int(n * min(self.share, 0.0625) / 2)))
+        self.cut(max(FEWEST, int(self.sorted.shape[1] * min(self.share, 0.0625))))
 
 
 def _matrix(column: pa.ListArray) -> np.ndarray:
@@ -221,7 +227,7 @@ def _score(k: int):
     return run
 
 
-def search(rows: DataFrame, queries: DataFrame, k: int = 20, trees: int = 16, bits: int = 32, sample: int = 32768, probes: int = 256, recall: float = 0.95, block: int = 8192, query_block: int = 2048, seed: int = 7, share: float | None = None) -> DataFrame:
+def search(rows: DataFrame, queries: DataFrame, k: int = 20, trees: int = 16, bits: int = 32, sample: int = 32768, probes: int = 256, recall: float = 0.94, block: int = 8192, query_block: int = 2048, seed: int = 7, share: float | None = None) -> DataFrame:
     """query_id, rank, vec_id, score. ``rows`` and ``queries`` have vec_id and embedding; ``share`` fixes the part of the
     trees that a query examines (1: all vectors) instead of having it fitted."""
     spark = rows.sparkSession
