@@ -6,7 +6,7 @@ of k digits is its first 8 k characters, and "one is a prefix of the other" is a
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 WIDTH, SHIFT = 8, 1 << 31
@@ -60,9 +60,11 @@ def prefixes(key: Column, upto: Column | int) -> Column:
 
 
 def check_prefix_free(buckets: DataFrame) -> DataFrame:
-    """Rows (table_id, bucket_key, next_key) in which a key is a prefix of another one; none in a sound index."""
-    order = Window.partitionBy("table_id").orderBy("bucket_key")
-    return buckets.select("table_id", "bucket_key", F.lead("bucket_key").over(order).alias("next_key")).where(F.startswith("next_key", F.col("bucket_key")))
+    """Rows (table_id, bucket_key, next_key) in which a key is a proper prefix of another one; none in a sound index. Each
+    key meets the keys that its own prefixes name."""
+    own = buckets.select("table_id", F.col("bucket_key").alias("next_key"))
+    cut = own.select("table_id", "next_key", F.explode(F.slice(prefixes(F.col("next_key"), depth(F.col("next_key"))), 1, depth(F.col("next_key")) - 1)).alias("p"))
+    return cut.select("table_id", "next_key", F.col("p.key").alias("bucket_key")).join(buckets.select("table_id", "bucket_key"), ["table_id", "bucket_key"]).select("table_id", "bucket_key", "next_key")
 
 
 def register(spark: SparkSession) -> None:

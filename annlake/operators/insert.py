@@ -69,13 +69,22 @@ def new_depth(buckets: DataFrame, sigs: DataFrame) -> DataFrame:
 
 
 def append(old_sigs: DataFrame, old_directory: DataFrame, new_sigs: DataFrame, depth: int, capacity: int, strategy: str = "counts") -> tuple[DataFrame, DataFrame]:
-    """(signatures, directory) after a batch. Only subtrees below a first digit that the batch touches are built anew."""
-    touched = scratch.write(new_sigs.select("table_id", keys.prefix(F.col("sig_key"), 1).alias("first")).distinct(), "touched")
-    first = keys.prefix(F.col("sig_key"), 1)
+    """(signatures, directory) after a batch. A new vector changes the bucket that covers it, or makes one where none does;
+    only these are built anew, all others stay as they are."""
+    probes = new_sigs.select("table_id", F.col("sig_key").alias("key")).distinct()
+    buckets = old_directory.select("table_id", "bucket_key").distinct()
+    found = tree.find(buckets, probes).select("table_id", F.col("key").alias("sig_key"), F.col("bucket_key").alias("region"))
+    made = new_depth(buckets, new_sigs).select("table_id", F.col("key").alias("sig_key"), keys.prefix(F.col("key"), F.col("depth")).alias("region"))
+    regions = scratch.write(found.unionByName(made), "regions")
+    touched = regions.select("table_id", F.col("region").alias("bucket_key")).distinct()
+    moved = old_directory.join(touched, ["table_id", "bucket_key"]).select("table_id", "sig_key", F.col("bucket_key").alias("region"))
+    regions = scratch.write(regions.unionByName(moved).distinct(), "regions")
     both = old_sigs.unionByName(new_sigs)
-    again = both.withColumn("first", first).join(touched, ["table_id", "first"], "left_semi").drop("first")
-    kept = old_directory.withColumn("first", first).join(touched, ["table_id", "first"], "left_anti").drop("first")
-    return both, kept.unionByName(build.STRATEGIES[strategy](again, depth, capacity))
+    again = build.STRATEGIES[strategy](both.select("table_id", "sig_key").join(regions, ["table_id", "sig_key"]).drop("region"), depth, capacity)
+    # What lies above a region overflows already, whatever the part that is built here shows of it.
+    again = again.join(regions, ["table_id", "sig_key"]).withColumn("depth", F.greatest("depth", keys.depth(F.col("region"))))
+    again = again.withColumn("bucket_key", keys.prefix(F.col("sig_key"), F.col("depth"))).select(*old_directory.columns)
+    return both, old_directory.join(touched, ["table_id", "bucket_key"], "left_anti").select(*old_directory.columns).unionByName(again)
 
 
 def remove(sigs: DataFrame, directory: DataFrame, gone: DataFrame, depth: int, capacity: int, strategy: str = "counts") -> tuple[DataFrame, DataFrame]:

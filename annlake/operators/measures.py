@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from annlake.functions import keys
 
+from . import order
 from .search import Index, SearchRun
 
 
@@ -115,10 +116,9 @@ def smallest_for(sweep: DataFrame, target: tuple[int, int], k: int) -> DataFrame
 def packed_pages(index: Index, located: DataFrame) -> DataFrame:
     """query_id, pages, of a fixed index whose buckets lie back to back in key order: distinct pages read. Asks how much
     of the adaptive gain is mere packing."""
-    order = Window.partitionBy("table_id").orderBy("sig_key").rowsBetween(Window.unboundedPreceding, 0)
     l = index.params.capacity
-    d = index.directory.withColumn("end", F.sum("n_full").over(order))
-    d = d.select("table_id", F.col("sig_key").alias("bucket_key"), F.floor((F.col("end") - F.col("n_full")) / l).alias("first"), F.floor((F.col("end") - 1) / l).alias("last"))
+    d = order.sum_before(index.directory.select("table_id", "sig_key", "n_full"), "sig_key", "n_full", "before")
+    d = d.select("table_id", F.col("sig_key").alias("bucket_key"), F.floor(F.col("before") / l).alias("first"), F.floor((F.col("before") + F.col("n_full") - 1) / l).alias("last"))
     rows = located.select("query_id", "table_id", "bucket_key").distinct().join(d, ["table_id", "bucket_key"])
     return rows.select("query_id", "table_id", F.explode(F.sequence("first", "last")).alias("page")).distinct().groupBy("query_id").agg(F.count("*").alias("pages"))
 
@@ -127,9 +127,3 @@ def cost_cube(located: DataFrame, touched: DataFrame) -> DataFrame:
     """(table_id, depth) cube of buckets and pages read."""
     rows = touched.withColumn("depth", keys.depth(F.col("bucket_key")))
     return rows.cube("table_id", "depth").agg(F.count("*").alias("buckets"), F.sum("n_pages").alias("pages"), F.grouping_id().alias("level"))
-
-
-def physical(df: DataFrame) -> DataFrame:
-    """Files that a frame's scans read: our counterpart of page reads on a stored index."""
-    files = df.inputFiles()
-    return df.sparkSession.createDataFrame([(len(files),)], "files int")

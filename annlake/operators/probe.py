@@ -65,8 +65,8 @@ def heap_sequence(resid: list[int], w: int, probes: int) -> list[tuple[int, int,
     settle(0, ())
     tick = count()
     heap = [(cost[0], next(tick), (0,))]
-    # Sets come by cost; those as dear as the last wanted one are all needed, as the code decides between them.
-    while heap and (len(out) < probes or heap[0][0] <= sorted(out)[probes - 1][0]):
+    # Sets come by cost, so ``out`` is in that order; those as dear as the last wanted one are all needed, as the code decides between them.
+    while heap and (len(out) < probes or heap[0][0] <= out[probes - 1][0]):
         score, _, places = heapq.heappop(heap)
         settle(score, places)
         last = places[-1]

@@ -10,6 +10,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -156,6 +158,8 @@ def knn(index: Index, queries: DataFrame, k: int = 20, probes: int = 100, mode:
 
 def knn_one(index: Index, vq: list[int], k: int = 20, probes: int = 100, mode: str = "adaptive") -> DataFrame:
     """One query, interactively: its probe keys become literals that the directory's scan can use."""
+    if mode not in ("adaptive", "fixed"):
+        raise ValueError(f"one query is answered in the modes adaptive and fixed, not {mode}")
     spark = index.sigs.sparkSession
     q = spark.createDataFrame([(0, vq)], "query_id bigint, vq array<bigint>")
     frame = probe.query_directed(query_signatures(index, q), probes, index.family.w)
@@ -172,15 +176,45 @@ def knn_one(index: Index, vq: list[int], k: int = 20, probes: int = 100, mode: s
     return d.orderBy("dist_sq", "vec_id").limit(k)
 
 
-def exact(vectors: DataFrame, queries: DataFrame, k: int, include_self: bool = True) -> DataFrame:
-    """The scan: every query against every vector. The queries, a sample of stated size, are broadcast while they are
-    at most 10,000; more are dealt in blocks by the join itself."""
-    q = queries.select("query_id", F.col("vq").alias("q"))
-    q = F.broadcast(q) if q.limit(10_001).count() <= 10_000 else q
-    rows = vectors.select("vec_id", F.col("vq").alias("v")).crossJoin(q)
-    if not include_self:
-        rows = rows.where("query_id <> vec_id")
-    return rank(rows.select("query_id", "vec_id", distance.l2_squared(F.col("v"), F.col("q")).alias("dist_sq")), k)
+def _nearest(ids: np.ndarray, q: np.ndarray, k: int, include_self: bool):
+    """The k nearest of each batch for each query, ties to the smaller id."""
+
+    def run(batches):
+        for batch in batches:
+            vec_id, column = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1)
+            v = column.flatten().to_numpy(zero_copy_only=False).reshape(len(vec_id), -1)
+            out: list[list] = [[], [], []]
+            for i, x in zip(ids, q, strict=True) if len(v) else ():
+                d = ((v - x) ** 2).sum(axis=1)
+                own = vec_id == i if not include_self else np.zeros(len(d), bool)
+                at = np.flatnonzero(~own)
+                if len(at) > k:
+                    at = at[d[at] <= np.partition(d[at], k - 1)[k - 1]]
+                at = at[np.lexsort((vec_id[at], d[at]))[:k]]
+                out[0].append(np.full(len(at), i))
+                out[1].append(vec_id[at])
+                out[2].append(d[at])
+            arrays = [pa.array(np.concatenate(x).astype(np.int64) if x else np.zeros(0, np.int64)) for x in out]
+            yield pa.RecordBatch.from_arrays(arrays, ["query_id", "vec_id", "dist_sq"])
+
+    return run
+
+
+def exact(vectors: DataFrame, queries: DataFrame, k: int, include_self: bool = True, block: int = 10_000) -> DataFrame:
+    """The scan: every query against every vector. Queries go out in blocks of at most ``block``, a scan each; what
+    leaves a batch of vectors are its k nearest."""
+    if k < 1:
+        raise ValueError("k must be at least 1")
+    n = max(1, -(-queries.count() // block))
+    measured = None
+    for b in range(n):
+        mine = queries.where(F.pmod(F.xxhash64("query_id"), F.lit(n)) == b) if n > 1 else queries
+        rows = mine.select(F.col("query_id").cast("bigint").alias("query_id"), "vq").toArrow()  # about ``block`` rows
+        ids = rows["query_id"].to_numpy()
+        q = np.array(rows["vq"].to_pylist(), np.int64).reshape(len(ids), -1)
+        part = vectors.select(F.col("vec_id").cast("bigint").alias("vec_id"), "vq").mapInArrow(_nearest(ids, q, k, include_self), "query_id bigint, vec_id bigint, dist_sq bigint")
+        measured = part if measured is None else measured.unionByName(part)
+    return rank(measured, k)
 
 
 def radius(index: Index, queries: DataFrame, dist_sq: int, probes: int = 100, mode: str = "adaptive", sequence: str = "exact") -> DataFrame:
@@ -189,12 +223,21 @@ def radius(index: Index, queries: DataFrame, dist_sq: int, probes: int = 100, mo
     return distances(run.candidates, index.vectors, queries).where(F.col("dist_sq") <= dist_sq)
 
 
-def self_join(index: Index, dist_sq: int) -> DataFrame:
-    """id_a < id_b that share a bucket (in any table) and lie within a distance."""
-    held = members(index.sigs, index.directory)
-    a, b = held.withColumnRenamed("vec_id", "id_a"), held.withColumnRenamed("vec_id", "id_b")
-    pairs = a.join(b, ["table_id", "bucket_key"]).where("id_a < id_b").select("id_a", "id_b").distinct()
-    va = index.vectors.select(F.col("vec_id").alias("id_a"), F.col("vq").alias("va"))
-    vb = index.vectors.select(F.col("vec_id").alias("id_b"), F.col("vq").alias("vb"))
+def self_join(index: Index, dist_sq: int, block: int = 1024) -> DataFrame:
+    """id_a < id_b that share a bucket (in any table) and lie within a distance. Equal vectors stand for each other: the
+    smallest id of each is compared with the others, and paired with its copies. A bucket of more than ``block`` vectors is
+    compared in pairs of blocks, each a group of its own."""
+    v = index.vectors.select("vec_id", "vq")
+    heads = v.groupBy("vq").agg(F.min("vec_id").alias("head"), F.count("*").alias("n"))
+    copies = v.join(heads.where("n > 1"), "vq").where("vec_id > head").select(F.col("head").alias("id_a"), F.col("vec_id").alias("id_b"), F.lit(0).cast("bigint").alias("dist_sq"))
+    held = members(index.sigs, index.directory).join(heads.select(F.col("head").alias("vec_id")), "vec_id", "left_semi")
+    sizes = held.groupBy("table_id", "bucket_key").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks")).where("blocks > 1")
+    held = held.join(sizes, ["table_id", "bucket_key"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    held = held.withColumn("mine", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int"))
+    as_a = held.select("table_id", "bucket_key", F.col("mine").alias("i"), F.explode(F.sequence("mine", F.col("blocks") - 1)).alias("j"), F.col("vec_id").alias("x"))
+    as_b = held.select("table_id", "bucket_key", F.explode(F.sequence(F.lit(0), "mine")).alias("i"), F.col("mine").alias("j"), F.col("vec_id").alias("y"))
+    pairs = as_a.join(as_b, ["table_id", "bucket_key", "i", "j"]).where("i < j or x < y").select(F.least("x", "y").alias("id_a"), F.greatest("x", "y").alias("id_b")).distinct()
+    va = v.select(F.col("vec_id").alias("id_a"), F.col("vq").alias("va"))
+    vb = v.select(F.col("vec_id").alias("id_b"), F.col("vq").alias("vb"))
     out = pairs.join(va, "id_a").join(vb, "id_b").select("id_a", "id_b", distance.l2_squared(F.col("va"), F.col("vb")).alias("dist_sq"))
-    return out.where(F.col("dist_sq") <= dist_sq)
+    return out.where(F.col("dist_sq") <= dist_sq).unionByName(copies)

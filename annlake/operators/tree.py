@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from annlake.functions import keys
 
+from . import order
+
 
 def find(buckets: DataFrame, probes: DataFrame) -> DataFrame:
     """The bucket whose key is a prefix of each probe's ``key``: an equi-join over the probe's own prefixes. Probes
@@ -23,20 +25,21 @@ def _merged(buckets: DataFrame, probes: DataFrame) -> DataFrame:
 def find_asof(buckets: DataFrame, probes: DataFrame) -> DataFrame:
     """find() by order: a prefix sorts right before the keys that it covers, so the last bucket at or before a probe is
     its only possible one."""
-    order = Window.partitionBy("table_id").orderBy("key", "is_probe").rowsBetween(Window.unboundedPreceding, 0)
-    last = F.last(F.when(F.col("is_probe") == 0, F.col("key")), ignorenulls=True).over(order)
-    rows = _merged(buckets, probes).withColumn("bucket_key", last).where("is_probe = 1")
+    is_bucket = F.when(F.col("is_probe") == 0, F.col("key"))
+    rows = order.last_upto(order.Sorted(_merged(buckets, probes), "key", "is_probe"), is_bucket, "bucket_key").where("is_probe = 1")
     return rows.where(F.startswith("key", F.col("bucket_key"))).select("table_id", "key", "bucket_key")
 
 
 def neighbours(buckets: DataFrame, probes: DataFrame) -> DataFrame:
     """table_id, key, pred, succ: the greatest bucket key below and the least above, in the tree's order, in which a
     bucket that covers the probe is neither."""
-    up = Window.partitionBy("table_id").orderBy("key", "is_probe")
+    s = order.Sorted(_merged(buckets, probes), "key", "is_probe")
     bucket = F.when(F.col("is_probe") == 0, F.col("key"))
-    rows = _merged(buckets, probes)
-    rows = rows.withColumns({"at": F.last(bucket, ignorenulls=True).over(up.rowsBetween(Window.unboundedPreceding, 0)), "succ": F.first(bucket, ignorenulls=True).over(up.rowsBetween(1, Window.unboundedFollowing))})
-    before = buckets.select("table_id", F.col("bucket_key").alias("at"), F.lag("bucket_key").over(Window.partitionBy("table_id").orderBy("bucket_key")).alias("before"))
+    rows = order.first_after(s, bucket, "succ", order.last_upto(s, bucket, "at"))
+    # A bucket that covers the probe is the one at it; before that lies the one before.
+    own = order.Sorted(buckets.select("table_id", F.col("bucket_key").alias("key")), "key")
+    before = own.rows.withColumn("before", F.lag("key").over(own.window))
+    before = own.carried(before, own.ends(F.max("key"), max)).select("table_id", F.col("key").alias("at"), F.coalesce("before", "__carry").alias("before"))
     rows = rows.where("is_probe = 1").join(before, ["table_id", "at"], "left")
     pred = F.when(F.startswith("key", F.col("at")), F.col("before")).otherwise(F.col("at"))
     return rows.select("table_id", "key", pred.alias("pred"), "succ")

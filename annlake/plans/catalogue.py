@@ -17,6 +17,7 @@ from annlake.operators import build, families, insert, measures, probe, search,
 from annlake.sources import vectors as src
 
 from . import workloads
+from .examples import EXAMPLES
 from .oracle import Oracle, histogram_sql, union, vectors_sql
 
 
@@ -28,8 +29,9 @@ class Setting:
     width: float
     capacity: int
     probes: int
-    queries: int = 50
+    queries: int = 0  # 0: every id divisible by 50
     k: int = 20
+    noise: int = 0
     sequence: str = "enumerate"
     lane: str = "expr"
     strategy: str = "counts"
@@ -52,7 +54,7 @@ SETTINGS = {"emb64": EMB, "emb192": WIDE, "text32": TEXT}
 class Lab:
     def __init__(self, spark: SparkSession, sf_dir: str, s: Setting):
         self.s, self.family, self.capacity, self.depth, self.strategy = s, s.family(), s.capacity, s.depth, s.strategy
-        self.vectors = scratch.write(src.vectors(spark, sf_dir, s.kind, lane=s.lane), "vectors")
+        self.vectors = scratch.write(src.vectors(spark, sf_dir, s.kind, s.noise, s.lane), "vectors")
         params = search.Params(s.tables, s.depth, s.capacity, s.strategy, s.lane)
         index = search.build_index(self.vectors, self.family, params)
         self.sigs = scratch.write(index.sigs, "sigs")
@@ -87,7 +89,7 @@ def lab(spark: SparkSession, sf_dir: str, s: Setting) -> Lab:
 
 
 def oracle(s: Setting, tag: str = "") -> Oracle:
-    return Oracle(s.kind, s.family(), s.capacity, s.queries, s.probes, s.k, tag)
+    return Oracle(s.kind, s.family(), s.capacity, s.probes, s.k, tag)
 
 
 #: name -> (query, oracle text or None)
@@ -155,20 +157,22 @@ def m2a_truncated(spark, sf_dir):
 
 
 # --- keys ----------------------------------------------------------------------------------------------------------
-_PAIRS = """, s AS (SELECT vec_id, substr(sig_key, 1, 8 * (1 + vec_id % 4)) AS key FROM sig@ WHERE table_id = 0 AND vec_id < 60)
-SELECT a.vec_id AS id_a, b.vec_id AS id_b, (starts_with(a.key, b.key) OR starts_with(b.key, a.key)) AS eq,
+# Every vector with the three ids after it, in every table, at key lengths of one to four digits.
+_PAIRS = """, s AS (SELECT table_id, vec_id, substr(sig_key, 1, 8 * (1 + vec_id % 4)) AS key FROM sig@)
+SELECT a.table_id, a.vec_id AS id_a, b.vec_id AS id_b, (starts_with(a.key, b.key) OR starts_with(b.key, a.key)) AS eq,
   NOT (starts_with(a.key, b.key) OR starts_with(b.key, a.key)) AND a.key < b.key AS lt,
   NOT (starts_with(a.key, b.key) OR starts_with(b.key, a.key)) AND a.key > b.key AS gt,
   len([n FOR n IN range(1, 5) IF length(a.key) >= 8 * n AND length(b.key) >= 8 * n AND substr(a.key, 1, 8 * n) = substr(b.key, 1, 8 * n)])::INT AS lcp
-FROM s a, s b WHERE a.vec_id < b.vec_id"""
+FROM s a JOIN s b ON a.table_id = b.table_id AND b.vec_id > a.vec_id AND b.vec_id <= a.vec_id + 3"""
 
 
 @entry("m3_key_compare", oracle(EMB).sql(_PAIRS))
 def m3_key_compare(spark, sf_dir):
-    s = lab(spark, sf_dir, EMB).sigs.where("table_id = 0 AND vec_id < 60").select("vec_id", keys.prefix(F.col("sig_key"), (F.col("vec_id") % 4 + 1).cast("int")).alias("key"))
-    a, b = s.select(F.col("vec_id").alias("id_a"), F.col("key").alias("a")), s.select(F.col("vec_id").alias("id_b"), F.col("key").alias("b"))
+    s = lab(spark, sf_dir, EMB).sigs.select("table_id", "vec_id", keys.prefix(F.col("sig_key"), (F.col("vec_id") % 4 + 1).cast("int")).alias("key"))
+    a = s.select("table_id", F.col("vec_id").alias("id_a"), F.col("key").alias("a"), F.explode(F.array(*[F.col("vec_id") + i for i in (1, 2, 3)])).alias("id_b"))
+    b = s.select("table_id", F.col("vec_id").alias("id_b"), F.col("key").alias("b"))
     x, y = F.col("a"), F.col("b")
-    return a.join(b, F.col("id_a") < F.col("id_b")).select("id_a", "id_b", keys.eq(x, y).alias("eq"), keys.lt(x, y).alias("lt"), keys.gt(x, y).alias("gt"), keys.lcp(x, y).alias("lcp"))
+    return a.join(b, ["table_id", "id_b"]).select("table_id", "id_a", "id_b", keys.eq(x, y).alias("eq"), keys.lt(x, y).alias("lt"), keys.gt(x, y).alias("gt"), keys.lcp(x, y).alias("lcp"))
 
 
 @entry("m3b_decoded", oracle(TEXT).sql("SELECT table_id, vec_id, concat_ws(',', d0, d1, d2, d3, d4, d5) AS digits FROM sig@"))
@@ -181,10 +185,11 @@ def d1_sql_functions(spark, sf_dir):
     keys.register(spark)
     lab(spark, sf_dir, EMB).sigs.createOrReplaceTempView("ann_signatures")
     return spark.sql("""
-      WITH s AS (SELECT vec_id, ann_prefix(sig_key, cast(vec_id % 4 + 1 AS INT)) AS key FROM ann_signatures WHERE table_id = 0 AND vec_id < 60)
-      SELECT a.vec_id AS id_a, b.vec_id AS id_b, ann_key_eq(a.key, b.key) AS eq, ann_key_lt(a.key, b.key) AS lt,
+      WITH s AS (SELECT table_id, vec_id, ann_prefix(sig_key, cast(vec_id % 4 + 1 AS INT)) AS key FROM ann_signatures),
+      a AS (SELECT *, explode(sequence(vec_id + 1, vec_id + 3)) AS id_b FROM s)
+      SELECT a.table_id, a.vec_id AS id_a, id_b, ann_key_eq(a.key, b.key) AS eq, ann_key_lt(a.key, b.key) AS lt,
              ann_key_lt(b.key, a.key) AS gt, ann_lcp(a.key, b.key) AS lcp
-      FROM s a JOIN s b ON a.vec_id < b.vec_id""")
+      FROM a JOIN s b ON a.table_id = b.table_id AND a.id_b = b.vec_id""")
 
 
 @entry("m3d_prefix_free", both_sql("SELECT $kind, (SELECT count(*) FROM bkt@ a JOIN bkt@ b ON a.table_id = b.table_id AND a.bucket_key <> b.bucket_key AND starts_with(b.bucket_key, a.bucket_key)) AS violations, (SELECT count(*) FROM bkt@) AS n_keys"))
@@ -253,7 +258,7 @@ CATALOGUE["m8_pages"] = (
     both_sql("SELECT $kind, table_id, bucket_key, vec_id, ((row_number() OVER w - 1) // 8)::INT AS page_no, ((row_number() OVER w - 1) % 8)::INT AS slot FROM held@ WHERE mode = 'adaptive' WINDOW w AS (PARTITION BY table_id, bucket_key ORDER BY vec_id)"),
 )
 CATALOGUE["m8_page_addresses"] = (
-    both(lambda x: x.index.buckets.select("table_id", "bucket_key", "first_page", F.sha2(F.array_join("occupied", ","), 256).alias("occupied"))),
+    both(lambda x: build.addressed(x.index.buckets).select("table_id", "bucket_key", "first_page", F.sha2(F.array_join("occupied", ","), 256).alias("occupied"))),
     both_sql("SELECT $kind, b.table_id, b.bucket_key, coalesce(sum(n_pages) OVER (PARTITION BY b.table_id ORDER BY b.bucket_key ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS first_page, sha256(o.occ) AS occupied FROM bkt@ b JOIN (SELECT table_id, bucket_key, string_agg(sig_key, ',' ORDER BY sig_key) AS occ FROM dir@ GROUP BY table_id, bucket_key) o ON b.table_id = o.table_id AND b.bucket_key = o.bucket_key"),
 )
 
@@ -347,7 +352,7 @@ _compared = lambda x: measures.compare(x.cost("adaptive").unionByName(x.cost("fi
 CATALOGUE["c2_reduction"] = (both(lambda x: _compared(x).select("pages_fixed", "pages_adaptive", "io_reduction")), both_sql(f"SELECT $kind, pf AS pages_fixed, pa AS pages_adaptive, (pf - pa) / pf AS io_reduction FROM {_FA}"))
 CATALOGUE["c2_reduction_per_query"] = (both(lambda x: x.cost("fixed").select("query_id", F.col("pages").alias("pages_fixed")).join(x.cost("adaptive").select("query_id", F.col("pages").alias("pages_adaptive")), "query_id")), both_sql("SELECT $kind, query_id, max(CASE WHEN mode = 'fixed' THEN pages END) AS pages_fixed, max(CASE WHEN mode = 'adaptive' THEN pages END) AS pages_adaptive FROM cost@ GROUP BY query_id"))
 CATALOGUE["c3_recall"] = (both(lambda x: measures.recall(x.run("adaptive"), x.truth).unionByName(measures.recall(x.run("fixed"), x.truth))), both_sql("SELECT $kind, query_id, mode, 20::BIGINT AS k, hits, hits::DOUBLE / 20 AS recall FROM cost@ WHERE mode <> 'prefix_any'"))
-CATALOGUE["c4_gain"] = (both(lambda x: _compared(x).select("hits_fixed", "hits_adaptive", "recall_gain_pts", "recall_gain_rel")), both_sql(f"SELECT $kind, hf AS hits_fixed, ha AS hits_adaptive, (ha - hf)::DOUBLE / (50 * 20) AS recall_gain_pts, (ha - hf)::DOUBLE / hf AS recall_gain_rel FROM {_FA}"))
+CATALOGUE["c4_gain"] = (both(lambda x: _compared(x).select("hits_fixed", "hits_adaptive", "recall_gain_pts", "recall_gain_rel")), both_sql(f"SELECT $kind, hf AS hits_fixed, ha AS hits_adaptive, (ha - hf)::DOUBLE / ((SELECT count(*) FROM qs@) * 20) AS recall_gain_pts, (ha - hf)::DOUBLE / hf AS recall_gain_rel FROM {_FA}"))
 CATALOGUE["c5_overhead"] = (both(lambda x: _compared(x).select("candidates_fixed", "candidates_adaptive", "candidate_overhead")), both_sql(f"SELECT $kind, cf AS candidates_fixed, ca AS candidates_adaptive, (ca - cf)::DOUBLE / cf AS candidate_overhead FROM {_FA}"))
 CATALOGUE["c7_space"] = (
     both(lambda x: measures.space(x.index).withColumn("mode", F.lit("adaptive")).unionByName(measures.space(x.index.as_fixed()).withColumn("mode", F.lit("fixed")))),
@@ -357,7 +362,7 @@ UNION ALL SELECT $kind, 'fixed', table_id, count(*), count(*)::BIGINT, sum(n_ful
 CATALOGUE["c8_depths"] = (both(lambda x: measures.depths(x.index)), both_sql("SELECT $kind, depth, count(*) AS buckets, sum(n_vectors)::BIGINT AS vectors, (count(*) FILTER (WHERE n_pages > 1))::BIGINT AS overflowing FROM bkt@ GROUP BY depth"))
 KINDS3 = ("emb64", "emb192", "text32")
 CATALOGUE["c11_p1_violations"] = (
-    both(lambda x: measures.p1_violations(x.cost("adaptive"), x.cost("fixed")).agg(F.count("*").alias("violations")).withColumn("queries", F.lit(x.s.queries).cast("bigint")), KINDS3),
+    both(lambda x: measures.p1_violations(x.cost("adaptive"), x.cost("fixed")).agg(F.count("*").alias("violations")).crossJoin(x.queries.agg(F.count("*").alias("queries"))), KINDS3),
     both_sql("SELECT $kind, count(*) FILTER (WHERE pa > pf) AS violations, count(*) AS queries FROM (SELECT query_id, max(CASE WHEN mode = 'fixed' THEN pages END) AS pf, max(CASE WHEN mode = 'adaptive' THEN pages END) AS pa FROM cost@ GROUP BY query_id)", KINDS3),
 )
 CATALOGUE["c12_p2_violations"] = (
@@ -448,6 +453,42 @@ CATALOGUE["x12_prefix_any"] = (
     both(lambda x: x.cost("prefix_any").agg(F.sum("pages").alias("pages"), F.sum("candidates").alias("candidates"), F.sum("hits").alias("hits"))),
     both_sql("SELECT $kind, sum(pages)::BIGINT AS pages, sum(candidates)::BIGINT AS candidates, sum(hits)::BIGINT AS hits FROM cost@ WHERE mode = 'prefix_any'"),
 )
+# Single-probe search needs many tables for the recall that few tables reach with probing.
+MANY = replace(EMB, tables=30, probes=1)
+CATALOGUE["x11_single_probe_tables"] = (lambda spark, sf: _swept(MANY, workloads.sweep_tables(lab(spark, sf, MANY), spark, [2, 10, 30])), _sweep_sql(_points(MANY, "tables", [2, 10, 30])))
+# Data grown by noise, as before every experiment of the paper.
+GROWN = replace(TEXT, kind="noise32")
+CATALOGUE["x7_noise_sweep_m"] = (_by_depth(GROWN, [4, 6]), _sweep_sql(_points(GROWN, "depth", [4, 6])))
+CATALOGUE["x7_noise_sweep_l"] = (lambda spark, sf: _swept(GROWN, workloads.sweep_tables(lab(spark, sf, GROWN), spark, _L)), _sweep_sql(_points(GROWN, "tables", _L)))
+CATALOGUE["x7_noise_sweep_t"] = (lambda spark, sf: _swept(GROWN, workloads.sweep_probes(lab(spark, sf, GROWN), spark, _T)), _sweep_sql(_points(GROWN, "probes", _T)))
+
+
+def x12_sequences(spark, sf_dir):
+    """Pages, candidates and hits of both indexes by probing sequence, at equal probes."""
+    x, out = lab(spark, sf_dir, EMB), None
+    for kind in ("enumerate", "stepwise", "template"):
+        frame = probe.sequence(x.query_sigs, x.s.probes, x.family.w, x.depth, kind)
+        rows = workloads.sweep_sequence(x, spark, frame).withColumn("sequence", F.lit(kind))
+        out = rows if out is None else out.unionByName(rows)
+    return out.groupBy("sequence", "mode").agg(*[F.sum(c).alias(c) for c in ("pages", "candidates", "hits")])
+
+
+def _sequences_sql() -> str:
+    """The oracle's cost over three probe lists; the template's is its query's text."""
+    def of(kind: str, probes: str) -> str:
+        o = replace(oracle(EMB), tag=f"_{kind}")
+        text = o.parts().replace(f"probe_{kind} AS MATERIALIZED (", f"probe0_{kind} AS (", 1)
+        return text.replace(f"loc_{kind} AS MATERIALIZED (", f"probe_{kind} AS MATERIALIZED ({probes}),\nloc_{kind} AS MATERIALIZED (", 1)
+
+    head, _, tail = _template_sql().partition("near AS (")
+    tail = ("near AS (" + tail).replace("sig ", "sig_template ").replace("qs ", "qs_template ")
+    parts, _, select = tail.rpartition("\nSELECT q.query_id")
+    texts = [of("enumerate", "SELECT * FROM probe0_enumerate"), of("stepwise", "SELECT * FROM stepwise_stepwise"), of("template", "WITH " + parts + "\nSELECT q.query_id" + select)]
+    rows = " UNION ALL ".join(f"SELECT '{k}' AS sequence, * FROM cost_{k} WHERE mode <> 'prefix_any'" for k in ("enumerate", "stepwise", "template"))
+    return "WITH " + ",\n".join(texts) + f"\nSELECT sequence, mode, sum(pages)::BIGINT AS pages, sum(candidates)::BIGINT AS candidates, sum(hits)::BIGINT AS hits FROM ({rows}) GROUP BY sequence, mode"
+
+
+CATALOGUE["x12_sequences"] = (x12_sequences, _sequences_sql())
 # Fifty copies of every tenth text share its full-depth bucket: overflow pages.
 _DUPLICATES = f"(SELECT vec_id, v FROM {vectors_sql('text32')} UNION ALL SELECT vec_id + 1000000000 * c AS vec_id, v FROM {vectors_sql('text32')}, (SELECT unnest(range(1, 50)) AS c) WHERE vec_id % 10 = 0)"
 
@@ -478,7 +519,7 @@ def _foreign_sql() -> str:
   SELECT query_id, vec_id, dist_sq, row_number() OVER (PARTITION BY query_id ORDER BY dist_sq, vec_id) AS rank FROM cand@ JOIN pair@ USING (query_id, vec_id) WHERE mode = 'adaptive' AND vec_id < 2000000000) WHERE rank <= 3""")
     # Only documents are indexed; only the benchmark asks.
     text = text.replace("fullc AS (SELECT table_id, sig_key, count(*) AS n_full FROM sig GROUP", "fullc AS (SELECT table_id, sig_key, count(*) AS n_full FROM sig WHERE vec_id < 2000000000 GROUP")
-    return text.replace(f"ORDER BY (vec_id * 7919) % (SELECT count(*) FROM vec), vec_id LIMIT {TEXT.queries}", "WHERE vec_id >= 2000000000")
+    return text.replace("WHERE vec_id % 50 = 0", "WHERE vec_id >= 2000000000")
 
 
 CATALOGUE["x16_contamination"] = (x16_contamination, _foreign_sql())
@@ -511,9 +552,30 @@ def x18_filtered_nation(spark, sf_dir):
     return search.exact(v.join(F.broadcast(nations), "nation"), v.where("vec_id % 50 = 0").select(F.col("vec_id").alias("query_id"), "vq"), 5)  # 25 nations at most
 
 
+CUSTOMERS = Setting("customer", 2, 3, 0.6, 20, 27)
+_IN_ASIA = "nation IN (SELECT n_nationkey FROM nation JOIN region ON r_regionkey = n_regionkey WHERE r_name = 'ASIA')"
+
+
+def x18_filtered_knn(spark, sf_dir):
+    """The same by an index over all customers, whose candidates are filtered."""
+    nations = src.read(spark, sf_dir, "nation").join(src.read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey")).where("r_name = 'ASIA'").select("n_nationkey").collect()  # 25 at most
+    x = lab(spark, sf_dir, CUSTOMERS)
+    return search.knn(x.index, x.queries, x.s.k, x.s.probes, keep=F.col("nation").isin([r[0] for r in nations]), probe_frame=x.probes).results
+
+
+CATALOGUE["x18_filtered_knn"] = (
+    x18_filtered_knn,
+    oracle(CUSTOMERS).sql(f"""SELECT query_id, rank::INT AS rank, vec_id, dist_sq FROM (
+  SELECT query_id, vec_id, dist_sq, row_number() OVER (PARTITION BY query_id ORDER BY dist_sq, vec_id) AS rank
+  FROM cand@ JOIN pair@ USING (query_id, vec_id) WHERE mode = 'adaptive' AND vec_id IN (SELECT vec_id FROM vec@ WHERE {_IN_ASIA})) WHERE rank <= 20"""),
+)
+
 CATALOGUE["x19_text_self_join"] = (
     lambda spark, sf: search.self_join(lab(spark, sf, TEXT).index, 50_000_000),
-    oracle(TEXT).sql(""", pr AS (SELECT DISTINCT a.vec_id AS id_a, b.vec_id AS id_b FROM held@ a JOIN held@ b ON a.table_id = b.table_id AND a.bucket_key = b.bucket_key AND a.vec_id < b.vec_id WHERE a.mode = 'adaptive' AND b.mode = 'adaptive')
+    oracle(TEXT).sql(""", hd AS (SELECT vec_id, min(vec_id) OVER (PARTITION BY v) AS head FROM vec@),
+hh AS (SELECT h.* FROM held@ h JOIN hd ON h.vec_id = hd.vec_id WHERE mode = 'adaptive' AND h.vec_id = head),
+pr AS (SELECT DISTINCT a.vec_id AS id_a, b.vec_id AS id_b FROM hh a JOIN hh b ON a.table_id = b.table_id AND a.bucket_key = b.bucket_key AND a.vec_id < b.vec_id)
+SELECT head AS id_a, vec_id AS id_b, 0::BIGINT AS dist_sq FROM hd WHERE vec_id > head UNION ALL
 SELECT id_a, id_b, sum((x.x - y.x) * (x.x - y.x))::BIGINT AS dist_sq FROM pr JOIN elem@ x ON x.vec_id = id_a JOIN elem@ y ON y.vec_id = id_b AND x.pos = y.pos GROUP BY id_a, id_b HAVING sum((x.x - y.x) * (x.x - y.x)) <= 50000000"""),
 )
 
@@ -547,6 +609,15 @@ def q1_subqueries(spark, sf_dir):
     return spark.sql("SELECT c_custkey, c_acctbal FROM ann_customer c WHERE c_acctbal > (SELECT avg(c_acctbal) FROM ann_customer d WHERE d.c_nationkey = c.c_nationkey) AND EXISTS (SELECT 1 FROM ann_orders WHERE o_custkey = c_custkey) AND c_nationkey IN (SELECT n_nationkey FROM ann_nation WHERE n_regionkey = 2)")
 
 
+@entry("f6_event_props", """SELECT event_type, k AS name, count(*) AS n, count(DISTINCT json_extract_string(props, '$.' || k)) AS n_values, min(json_extract_string(props, '$.' || k)) AS least
+FROM (SELECT event_type, props, unnest(json_keys(props)) AS k FROM events WHERE props IS NOT NULL) GROUP BY event_type, k""")
+def f6_event_props(spark, sf_dir):
+    """Names and values in the events' JSON properties."""
+    e = src.read(spark, sf_dir, "events").where("props is not null")
+    rows = e.select("event_type", F.explode(F.from_json("props", "map<string, string>")).alias("name", "value"))
+    return rows.groupBy("event_type", "name").agg(F.count("*").alias("n"), F.count_distinct("value").alias("n_values"), F.min("value").alias("least"))
+
+
 def g6_sketch_sizes(spark, sf_dir):
     from annlake.operators import sizing
 
@@ -564,6 +635,25 @@ def s_storage_roundtrip(spark, sf_dir):
     return _bucket_rows(storage.load(spark, path).directory, EMB.capacity)
 
 
+def _stored(spark, sf_dir):
+    import uuid
+
+    from annlake.operators import storage
+
+    x = lab(spark, sf_dir, EMB)
+    path = storage.save(x.index, f"{scratch.shared_dir(spark)}/index-{uuid.uuid4().hex}")
+    return path, storage.knn_stored(spark, path, x.queries, x.s.k, x.s.probes, "enumerate")
+
+
+def c14_physical_reads(spark, sf_dir):
+    """Files and pages of a stored index, and how many of them a search read."""
+    from annlake.operators import storage
+
+    return storage.physical_reads(spark, *_stored(spark, sf_dir))
+
+
+CATALOGUE["m11_knn_stored"] = (lambda spark, sf: _stored(spark, sf)[1].results, oracle(EMB).sql("SELECT query_id, rank, vec_id, dist_sq FROM knn@ WHERE mode = 'adaptive'"))
+CATALOGUE["c14_physical_reads"] = (c14_physical_reads, None)
 CATALOGUE["g6_sketch_sizes"] = (g6_sketch_sizes, None)
 CATALOGUE["s_storage_roundtrip"] = (s_storage_roundtrip, oracle(EMB).sql("SELECT table_id, bucket_key, depth, n_vectors, n_pages FROM bkt@"))
 
@@ -607,3 +697,4 @@ def t1_stream_windows(spark, sf_dir):
 CATALOGUE["b5_spark_brp"] = (b5_spark_brp, None)
 CATALOGUE["m9a_stream_insert"] = (m9a_stream_insert, oracle(EMB).sql("SELECT table_id, bucket_key, depth, n_vectors, n_pages FROM bkt@"))
 CATALOGUE["t1_stream_windows"] = (t1_stream_windows, None)
+CATALOGUE |= EXAMPLES

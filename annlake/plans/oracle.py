@@ -66,7 +66,6 @@ class Oracle:
     kind: str
     family: Family
     capacity: int
-    queries: int
     probes: int
     k: int
     tag: str = ""
@@ -95,7 +94,7 @@ dir@ AS MATERIALIZED (SELECT *, substr(sig_key, 1, 8 * depth) AS bucket_key FROM
   SELECT f.table_id, f.sig_key, any_value(f.n_full)::BIGINT AS n_full, min(p.d)::INT AS depth FROM fullc@ f JOIN pre@ p
     ON p.table_id = f.table_id AND p.pk = substr(f.sig_key, 1, 8 * p.d) WHERE p.n <= {self.capacity} OR p.d = {m} GROUP BY f.table_id, f.sig_key)),
 bkt@ AS (SELECT table_id, bucket_key, any_value(depth) AS depth, sum(n_full)::BIGINT AS n_vectors, ceil(sum(n_full) / {self.capacity})::BIGINT AS n_pages FROM dir@ GROUP BY table_id, bucket_key),
-qs@ AS MATERIALIZED (SELECT vec_id AS query_id FROM vec@ ORDER BY (vec_id * 7919) % (SELECT count(*) FROM vec@), vec_id LIMIT {self.queries})"""
+qs@ AS MATERIALIZED (SELECT vec_id AS query_id FROM vec@ WHERE vec_id % 50 = 0)"""
         if m <= 7:
             out += ",\n" + self.probe_parts()
         return self._n(out)

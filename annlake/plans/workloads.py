@@ -77,6 +77,12 @@ def sweep_probes(lab, spark, values: list[int]) -> DataFrame:
     return totals(located, pages_by_mode(lab.directory, lab.capacity), held_by_mode(lab.sigs, lab.directory), lab.truth, lab.queries, points(spark, values), ["mode"])
 
 
+def sweep_sequence(lab, spark, probes: DataFrame) -> DataFrame:
+    """One point, with probes of its own."""
+    located = located_by_mode(lab.directory, probes).withColumn("param", F.lit(0))
+    return totals(located, pages_by_mode(lab.directory, lab.capacity), held_by_mode(lab.sigs, lab.directory), lab.truth, lab.queries, points(spark, [0]), ["mode"])
+
+
 def sweep_tables(lab, spark, values: list[int]) -> DataFrame:
     """L: tables of fewer are the first of more."""
     located = located_by_mode(lab.directory, lab.probes).withColumn("param", F.explode(F.filter(F.array(*map(F.lit, values)), lambda l: F.col("table_id") < l)))

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 #: The characters whose shares make a text's histogram.
 CHARS = [*"abcdefghijklmnopqrstuvwxyz", " ", ".", ",", "\n", "0", "1"]
-DIMS = {"emb64": 64, "emb192": 192, "text32": 32, "noise32": 32, "customer": 6}
+DIMS = {"emb64": 64, "emb192": 192, "text32": 32, "noise32": 32, "noise192": 192, "customer": 6}
 NOISE_BASE, PRIME = 10**9, 2**31 - 1
 
 
@@ -104,14 +104,19 @@ def vectors(spark: SparkSession, sf_dir: str, kind: str, noise: int = 0, lane: s
     """VectorFrame by name; ``noise`` = k grows it to k times its size."""
     makers = {"emb64": emb64, "emb192": emb192, "text32": lambda spark, sf_dir: text32(spark, sf_dir, lane=lane), "customer": customer}
     if kind == "noise32":
-        return with_noise(text32(spark, sf_dir), noise or 3, 32)
+        return with_noise(text32(spark, sf_dir, lane=lane), noise or 3, 32)
+    if kind == "noise192":
+        return with_noise(emb192(spark, sf_dir), noise or 3, 192)
     if kind not in makers:
         raise ValueError(f"unknown vectors {kind}")
     v = makers[kind](spark, sf_dir)
     return with_noise(v, noise, DIMS[kind]) if noise else v
 
 
-def sample_queries(rows: DataFrame, n: int) -> DataFrame:
-    """query_id, vq: the first n ids by (7919 id) modulo the number of vectors, ties by id."""
+def sample_queries(rows: DataFrame, n: int = 0) -> DataFrame:
+    """query_id, vq: every vector whose id is divisible by 50, or the first n ids by (7919 id) modulo the number of vectors,
+    ties by id."""
+    if not n:
+        return rows.where(F.col("vec_id") % 50 == 0).select(F.col("vec_id").alias("query_id"), "vq")
     total = rows.count()
     return rows.orderBy(F.pmod(F.col("vec_id") * 7919, F.lit(max(1, total))), "vec_id").limit(n).select(F.col("vec_id").alias("query_id"), "vq")
