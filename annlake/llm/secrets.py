@@ -5,7 +5,8 @@ end of a candidate. A mirrored automaton of that rule walks back from there, no
 match, to the leftmost start. Rules are such that a match from a given start has one longest end, so this gives the
 leftmost non-overlapping matches; each kind's validator then drops failing ones.
 
-Kinds: assign, access and hex are the base ones; jwt (three-part tokens) and pem (private key headers) are added.
+Kinds: assign, access and hex are the base ones; jwt (three-part tokens), pem (private key headers), tokens of code forges,
+chats and payment services by their prefixes are added.
 Offsets are code points, ends exclusive.
 
 Defined results: a null or empty text has no spans; repeated rows are scanned each; very long texts need memory in
@@ -36,7 +37,11 @@ RULES = {
     "hex": "[0-9a-f]{6}[0-9a-f]*",
     "jwt": r"eyJ[A-Za-z0-9_.\-]+",
     "pem": r"-----BEGIN\x20[A-Z\x20]*PRIVATE\x20KEY-----",
+    "forge": "gh[opsru]_[A-Za-z0-9]+",
+    "chat": r"xox[abprs]\-[A-Za-z0-9\-]+",
+    "payment": "[rs]k_(live|test)_[A-Za-z0-9]+",
 }
+LEAST = {"access": 18, "hex": 16, "pem": 0, "forge": 40, "chat": 24, "payment": 24}
 BASE = ("assign", "access", "hex")
 _VALUE = re.compile(rb"""[A-Za-z_]+["']? *[:=] *["']?([A-Za-z0-9+/_.=-]+)\Z""")
 
@@ -49,7 +54,7 @@ def _valid(kind: str, found: bytes) -> bool:
         return bool(m) and len(m[1]) >= 12
     if kind == "jwt":
         return len(found) >= 40 and bool(_JWT.match(found))
-    return len(found) >= {"access": 18, "hex": 16, "pem": 0}[kind]
+    return len(found) >= LEAST[kind]
 
 
 @lru_cache(1)

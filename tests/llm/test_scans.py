@@ -92,6 +92,20 @@ def test_masked_texts(spark):
     assert pii.masked(df.limit(0)).count() == 0
 
 
+def test_added_rules_by_prefix():
+    good = {"forge": "ghp_" + "a1B2" * 9, "chat": "xoxb-" + "12345-" * 4, "payment": "sk_live_" + "aB3" * 6}
+    for kind, token in good.items():
+        found = secrets.spans(f"é {token}\n{token[:-8]}")
+        assert (kind, 2, 2 + len(token)) in found and sum(k == kind for k, *_ in found) == 1, kind
+    rng = random.Random(8)
+    rules = {k: re.compile(secrets.RULES[k]) for k in good}
+    for _ in range(300):
+        text = "".join(rng.choice(["ghp_", "gh", "xoxb-", "xox", "sk_live_", "rk_test_", "AIza", "bearer ", "Bearer ", "abcd" * 6, "Z9", "-", "_", " ", "é"]) for _ in range(rng.randint(1, 14)))
+        for kind, rule in rules.items():
+            want = [(kind, *m.span()) for m in rule.finditer(text) if m.end() - m.start() >= secrets.LEAST[kind]]
+            assert [x for x in secrets.spans(text) if x[0] == kind] == want, (kind, text)
+
+
 def test_nulls_and_empty_tables(spark):
     df = spark.createDataFrame([(1, None, "z"), (None, "mail a@b.co", "z"), (2, "", "z")], "doc_id long, text string, spans string")
     assert sorted((r[0] is None, len(r[1])) for r in pii.find(df).collect()) == [(False, 0), (False, 0), (True, 1)]
