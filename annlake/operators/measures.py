@@ -71,6 +71,16 @@ def compare(rows: DataFrame, k: int) -> DataFrame:
     )
 
 
+def compare_runs(a: SearchRun, b: SearchRun, queries: DataFrame, truth: DataFrame, k: int) -> DataFrame:
+    """compare() of two runs, one of them adaptive and one fixed, with the numbers of queries that break either property."""
+    adaptive, fixed = (a, b) if a.mode == "adaptive" else (b, a)
+    if (adaptive.mode, fixed.mode) != ("adaptive", "fixed"):
+        raise ValueError("one run must be adaptive and one fixed")
+    rows = per_query(adaptive, queries, truth), per_query(fixed, queries, truth)
+    broken = p1_violations(*rows).agg(F.count("*").alias("p1_violations")).crossJoin(p2_violations(adaptive, fixed).agg(F.count("*").alias("p2_violations")))
+    return compare(rows[0].unionByName(rows[1]), k).crossJoin(broken)  # one row each
+
+
 def p1_violations(adaptive: DataFrame, fixed: DataFrame) -> DataFrame:
     """Queries that read more pages adaptively; none."""
     f = fixed.select("query_id", F.col("pages").alias("pages_fixed"))

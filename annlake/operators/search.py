@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from annlake.functions import distance
+from annlake.functions import distance, keys
 
 from . import build, probe, signature, tree
 from .families import Family
@@ -50,6 +50,31 @@ class Index:
     def postings(self) -> DataFrame:
         return build.assign_pages(self.sigs, self.directory, self.params.capacity)
 
+    def append(self, vectors: DataFrame) -> Index:
+        """The index with further vectors (vec_id, vq); only the buckets that they touch are built anew."""
+        from . import insert
+
+        new = build_index(vectors, self.family, self.params).sigs
+        sigs, directory = insert.append(self.sigs, self.directory, new, self.params.depth, self.params.capacity, self.params.strategy)
+        return Index(self.params, self.family, self.vectors.unionByName(vectors), sigs, directory)
+
+    def save(self, path: str) -> str:
+        from . import storage
+
+        return storage.save(self, path)
+
+    @staticmethod
+    def load(spark, path: str) -> Index:
+        from . import storage
+
+        return storage.load(spark, path)
+
+    def check(self) -> DataFrame:
+        """table_id, bucket_key, problem: keys that are prefixes of others, and signatures whose bucket doesn't cover them; none."""
+        clash = keys.check_prefix_free(self.buckets).select("table_id", "bucket_key", F.concat(F.lit("is a prefix of "), "next_key").alias("problem"))
+        astray = self.directory.where(~F.startswith("sig_key", F.col("bucket_key")) | (F.col("depth") != keys.depth(F.col("bucket_key"))))
+        return clash.unionByName(astray.select("table_id", "bucket_key", F.concat(F.lit("doesn't cover "), "sig_key").alias("problem")))
+
     def as_fixed(self) -> Index:
         return Index(self.params, self.family, self.vectors, self.sigs, build.fixed(self.sigs, self.params.depth, self.params.capacity))
 

@@ -26,3 +26,10 @@ def sketches(sigs: DataFrame, depth: int) -> DataFrame:
 def suggest_depth(sketch: DataFrame, capacity: int) -> DataFrame:
     """Per table the least prefix length whose mean bucket fits a page: a start for M (more digits do no harm)."""
     return sketch.where(F.col("mean_size") <= capacity).groupBy("table_id").agg(F.min("d").alias("depth"))
+
+
+def suggest(sigs: DataFrame, depth: int, page_bytes: int, dim: int, elem_bytes: int = 4) -> DataFrame:
+    """table_id, depth, capacity: page capacity from the page's size, and a start for M from sketches of the signatures."""
+    fits = capacity(page_bytes, dim, elem_bytes)
+    found = suggest_depth(sketches(sigs, depth), fits)
+    return sigs.select("table_id").distinct().join(found, "table_id", "left").select("table_id", F.coalesce("depth", F.lit(depth)).alias("depth"), F.lit(fits).alias("capacity"))

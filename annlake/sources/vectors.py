@@ -78,9 +78,9 @@ def text32(spark: SparkSession, sf_dir: str, table: str = "documents", key: str
 def with_noise(base: DataFrame, times: int, dim: int) -> DataFrame:
     """``base`` grown to ``times`` its size by noise, uniform in each dimension's range: hashed from the row's number
     by two multiply-add rounds modulo 2^31 - 1, so any engine makes the same."""
-    bounds = base.agg(*[F.min(F.col("vq")[i]).alias(f"lo{i}") for i in range(dim)], *[F.max(F.col("vq")[i]).alias(f"hi{i}") for i in range(dim)], F.count("*").alias("n"))
-    b = bounds.select(F.array(*[f"lo{i}" for i in range(dim)]).alias("lo"), F.array(*[f"hi{i}" for i in range(dim)]).alias("hi"), "n")  # one row
-    rows = b.select("lo", "hi", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("n") * (times - 1) - 1)).alias("i"))
+    bounds = base.agg(*[F.min(F.col("vq")[i]).alias(f"lo{i}") for i in range(dim)], *[F.max(F.col("vq")[i]).alias(f"hi{i}") for i in range(dim)])
+    b = bounds.select(F.array(*[f"lo{i}" for i in range(dim)]).alias("lo"), F.array(*[f"hi{i}" for i in range(dim)]).alias("hi"))  # one row
+    rows = base.sparkSession.range(base.count() * (times - 1)).select(F.col("id").alias("i")).crossJoin(F.broadcast(b))
     one = lambda i, d: ((i * 64 + d) * 1103515245 + 12345) % PRIME
     two = lambda i, d: (one(i, d) * 48271 + 7919) % PRIME
     v = F.transform(F.sequence(F.lit(0), F.lit(dim - 1)), lambda d: F.get("lo", d) + two(F.col("i"), d.cast("bigint")) % (F.get("hi", d) - F.get("lo", d) + 1))

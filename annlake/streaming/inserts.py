@@ -11,7 +11,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
-from annlake.operators import build, signature
+from annlake.functions import keys
+from annlake.operators import build, probe, search, signature
 from annlake.operators.families import Family
 from annlake.operators.search import Index, Params
 
@@ -55,3 +56,46 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -
     rows = events.select("user_id", F.col("ts").cast("timestamp").alias("ts"), "value")
     rows = rows.withWatermark("ts", late) if events.isStreaming else rows
     return rows.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
+
+
+def once(vectors: DataFrame, late: str = "1 hour") -> DataFrame:
+    """A stream of (vec_id, vq, ts) without vectors that are sent again within the watermark."""
+    return vectors.withWatermark("ts", late).dropDuplicatesWithinWatermark(["vec_id"])
+
+
+def locate_stream(queries: DataFrame, index: Index, probes: int, sequence: str = "template") -> DataFrame:
+    """A stream of queries (query_id, vq) against a standing index: query_id, table_id, probe_rank, bucket_key of the
+    buckets that the probes meet, by a join of the stream with the directory."""
+    sigs = search.query_signatures(index, queries)
+    frame = probe.sequence(sigs, probes, index.family.w, index.params.depth, sequence)
+    return search.locate(index.directory, frame)
+
+
+def joined_events(left: DataFrame, right: DataFrame, within: str = "6 hours", late: str = "1 day") -> DataFrame:
+    """Pairs of events of one user, the second at most ``within`` after the first: a join of two streams, whose state is cut by the
+    watermarks."""
+    a = left.select(F.col("event_id").alias("id_a"), F.col("user_id").alias("user_a"), F.col("ts").cast("timestamp").alias("ts_a")).withWatermark("ts_a", late)
+    b = right.select(F.col("event_id").alias("id_b"), F.col("user_id").alias("user_b"), F.col("ts").cast("timestamp").alias("ts_b")).withWatermark("ts_b", late)
+    near = (F.col("user_a") == F.col("user_b")) & (F.col("ts_b") > F.col("ts_a")) & (F.col("ts_b") <= F.col("ts_a") + F.expr(f"INTERVAL {within}"))
+    return a.join(b, near).select("id_a", "id_b")
+
+
+_BUCKET = "table_id int, prefix string, vec_ids array<bigint>, n bigint"
+
+
+def _grow(key, batches, state):
+    """Vectors of one table and prefix so far; a vector that comes again changes nothing."""
+    import pandas as pd
+
+    held = set(state.get[0]) if state.exists else set()
+    for batch in batches:
+        held |= set(batch["vec_id"].tolist())
+    state.update((sorted(held),))
+    yield pd.DataFrame({"table_id": [key[0]], "prefix": [key[1]], "vec_ids": [sorted(held)], "n": [len(held)]})
+
+
+def live_buckets(sigs: DataFrame, digits: int) -> DataFrame:
+    """Live contents of the prefixes of ``digits`` digits of a stream of signatures, kept as state by table and prefix: a row
+    for each prefix that a batch changes, in update mode. Vectors may come late, in any order and again."""
+    rows = sigs.select("table_id", keys.prefix(F.col("sig_key"), digits).alias("prefix"), "vec_id")
+    return rows.groupBy("table_id", "prefix").applyInPandasWithState(_grow, _BUCKET, "vec_ids array<bigint>", "update", "NoTimeout")
