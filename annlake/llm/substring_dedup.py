@@ -105,17 +105,23 @@ def _field(shift: int) -> Column:
     return F.shiftright("at", shift).bitwiseAND(F.lit(511)).cast("int")
 
 
+def _islands(rows: DataFrame) -> DataFrame:
+    """``rows`` with ``island``: chunks of a text that follow each other without a gap share one."""
+    in_doc = Window.partitionBy("did", "rid").orderBy("start")
+    begins = F.coalesce(F.lag("end").over(in_doc) != F.col("start"), F.lit(True)).cast("int")
+    return rows.withColumn("begins", begins).withColumn("island", F.sum("begins").over(in_doc.rowsBetween(Window.unboundedPreceding, 0))).drop("begins")
+
+
 def passages(rows: DataFrame, min_chars: int = MIN_CHARS, least_chars: int = LEAST_CHARS) -> DataFrame:
-    """did, rid, seq, start, end, first_did, passage (its first chunk) of the chunks that lie in repeated passages."""
+    """did, rid, start, end, first_did, passage (its first chunk) of the chunks that lie in repeated passages."""
     repeated = rows.groupBy("g").agg(F.min("did").alias("first_did"), F.max("did").alias("last_did")).where("first_did < last_did")
-    found = rows.join(repeated.select("g", "first_did"), "g").select("did", "rid", "seq", "at", "first_did").distinct()
+    found = rows.join(repeated.select("g", "first_did"), "g").select("did", "rid", "at", "first_did").distinct()
     start = F.shiftright("at", 27).cast("int")
-    found = found.select("did", "rid", "seq", start.alias("start"), (start + _field(18)).alias("end"), (start - _field(9)).alias("from"), (start + _field(18) + _field(0)).alias("to"), "first_did")
-    in_doc = Window.partitionBy("did", "rid").orderBy("seq")
-    found = found.withColumn("island", F.col("seq") - F.dense_rank().over(in_doc))
+    found = found.select("did", "rid", start.alias("start"), (start + _field(18)).alias("end"), (start - _field(9)).alias("from"), (start + _field(18) + _field(0)).alias("to"), "first_did")
+    found = _islands(found)
     whole = Window.partitionBy("did", "rid", "island")
     found = found.withColumns({"chars": F.max("end").over(whole) - F.min("start").over(whole), "most": F.max("to").over(whole) - F.min("from").over(whole), "passage": F.min("start").over(whole)})
-    return found.where((F.col("chars") >= least_chars) & (F.col("most") >= min_chars)).select("did", "rid", "seq", "start", "end", "first_did", "passage")
+    return found.where((F.col("chars") >= least_chars) & (F.col("most") >= min_chars)).select("did", "rid", "start", "end", "first_did", "passage")
 
 
 def repeats(docs: DataFrame, min_chars: int = MIN_CHARS, least_chars: int = LEAST_CHARS) -> DataFrame:
@@ -125,9 +131,7 @@ def repeats(docs: DataFrame, min_chars: int = MIN_CHARS, least_chars: int = LEAS
     found = table(passages(rows, min_chars, least_chars), "passages")
     key = ["did", "rid"]
     all_ = found.groupBy(*key).agg(F.count_distinct("passage").alias("n_passages"), F.sum(F.col("end") - F.col("start")).alias("passage_chars"))
-    later = found.where("first_did < did")
-    island = F.col("seq") - F.dense_rank().over(Window.partitionBy(*key).orderBy("seq"))
-    spans = later.withColumn("island", island).groupBy(*key, "island").agg(F.min("start").alias("start"), F.max("end").alias("end"))
+    spans = _islands(found.where("first_did < did")).groupBy(*key, "island").agg(F.min("start").alias("start"), F.max("end").alias("end"))
     spans = spans.groupBy(*key).agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("dropped"), F.sum(F.col("end") - F.col("start")).alias("dropped_chars"))
     n = rows.groupBy(*key).agg(F.max("seq").alias("seq"))
     out = n.join(all_, key, "left").join(spans, key, "left")
