@@ -88,6 +88,12 @@ def lab(spark: SparkSession, sf_dir: str, s: Setting) -> Lab:
     return _labs[key]
 
 
+def release(spark: SparkSession) -> int:
+    """Forgets all labs and deletes their tables."""
+    _labs.clear()
+    return scratch.release(spark)
+
+
 def oracle(s: Setting, tag: str = "") -> Oracle:
     return Oracle(s.kind, s.family(), s.capacity, s.probes, s.k, tag)
 
