@@ -91,7 +91,11 @@ def by_levels(sigs: DataFrame, depth: int, capacity: int) -> DataFrame:
 
 
 def coarse_digits(full: DataFrame, depth: int, most: int = 1_000_000, share: int = 64) -> int:
-    """The least number of digits whose prefixes hold at most 1 / ``share`` of a table each, or ``most`` vectors; depth - 1 if none does."""
+    """The least number of digits whose prefixes hold at most 1 / ``share`` of a table each, or ``most`` vectors; depth - 1 if none does.
+    Tables of at most ``most`` vectors need none."""
+    largest = full.groupBy("table_id").agg(F.sum("n_full").alias("n")).agg(F.max("n").alias("n")).first()["n"]
+    if (largest or 0) <= most:
+        return 0
     rows = full.select("table_id", "n_full", F.explode(keys.prefixes(F.col("sig_key"), max(1, depth - 1))).alias("p"))
     counts = rows.groupBy("table_id", F.col("p.d").alias("d"), F.col("p.key").alias("key")).agg(F.sum("n_full").alias("n"))
     per = counts.groupBy("table_id", "d").agg(F.max("n").alias("largest"), F.sum("n").alias("all")).groupBy("d").agg(F.max(F.col("largest") > F.greatest(F.col("all") / share, F.least(F.col("all"), F.lit(most)))).alias("large"))

@@ -1,7 +1,7 @@
 """The experiments at full size: large depths, 100 probes, 100 queries, pages of 100 vectors; one row a point and mode.
 
-Each sweep runs on the vectors as they are and on vectors grown by noise to GROWTH times their number (from the
-environment: 100 makes a million of the histograms of sf0.1)."""
+With BENCH_GROWTH in the environment sweeps also run on vectors grown by noise to so many times their number (100 makes
+a million of the histograms of sf0.1)."""
 
 from __future__ import annotations
 
@@ -99,10 +99,13 @@ QUERIES = {
     "x4_sweep_l_emb": sweep_l(WIDE, 18, [1, 2, 4, 6]),
     "x5_sweep_t_text": sweep_t(TEXT, 14, [10, 50, 90, 130, 170]),
     "x6_sweep_t_emb": sweep_t(WIDE, 18, [10, 50, 90, 130, 170]),
-    "x7_noise_m_text": sweep_m(GROWN, [8, 12, 16]),
-    "x7_noise_l_text": sweep_l(GROWN, 14, [1, 2, 4]),
-    "x7_noise_t_text": sweep_t(GROWN, 14, [10, 90, 170]),
-    "x7_noise_t_emb": sweep_t(GROWN_WIDE, 18, [10, 90, 170]),
     "x9_cpu_text": cpu(TEXT, 14),
-    "x11_single_probe_tables": single_probe(SINGLE, [10, 30, 100]),
 }
+if os.environ.get("BENCH_GROWTH"):  # minutes more
+    QUERIES |= {
+        "x7_noise_m_text": sweep_m(GROWN, [8, 12, 16]),
+        "x7_noise_l_text": sweep_l(GROWN, 14, [1, 2, 4]),
+        "x7_noise_t_text": sweep_t(GROWN, 14, [10, 90, 170]),
+        "x7_noise_t_emb": sweep_t(GROWN_WIDE, 18, [10, 90, 170]),
+        "x11_single_probe_tables": single_probe(SINGLE, [10, 30, 100]),
+    }

@@ -11,6 +11,7 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from annlake import scratch
 from annlake.operators import build, search, signature
 
 MODES = ("fixed", "adaptive")
@@ -95,8 +96,8 @@ def sweep_functions(lab, spark, values: list[int], probes_of) -> DataFrame:
     for m in values:
         sigs = signature.truncate(lab.sigs, depth=m)
         mine = signature.truncate(lab.query_sigs, depth=m)
-        directory = build.STRATEGIES[lab.strategy](sigs, m, lab.capacity)
-        tagged = [x.withColumn("param", F.lit(m)) for x in (located_by_mode(directory, probes_of(mine, m)), pages_by_mode(directory, lab.capacity), held_by_mode(sigs, directory))]
+        directory = scratch.write(build.STRATEGIES[lab.strategy](sigs, m, lab.capacity), "directory")  # read six times below
+        tagged = [x.withColumn("param", F.lit(m)) for x in (located_by_mode(directory, scratch.write(probes_of(mine, m), "probes")), pages_by_mode(directory, lab.capacity), held_by_mode(sigs, directory))]
         located, pages, held = tagged if located is None else [a.unionByName(b) for a, b in zip((located, pages, held), tagged, strict=True)]
     return totals(located, pages, held, lab.truth, lab.queries, points(spark, values), ["param", "mode"])
 
@@ -104,7 +105,7 @@ def sweep_functions(lab, spark, values: list[int], probes_of) -> DataFrame:
 def sweep_capacity(lab, spark, values: list[int]) -> DataFrame:
     located = pages = held = None
     for l in values:
-        directory = build.STRATEGIES[lab.strategy](lab.sigs, lab.depth, l)
+        directory = scratch.write(build.STRATEGIES[lab.strategy](lab.sigs, lab.depth, l), "directory")
         tagged = [x.withColumn("param", F.lit(l)) for x in (located_by_mode(directory, lab.probes), pages_by_mode(directory, l), held_by_mode(lab.sigs, directory))]
         located, pages, held = tagged if located is None else [a.unionByName(b) for a, b in zip((located, pages, held), tagged, strict=True)]
     return totals(located, pages, held, lab.truth, lab.queries, points(spark, values), ["param", "mode"])
