@@ -93,13 +93,12 @@ def cpu(s: Setting, depth: int, probes: int = 100):
 
 
 QUERIES = {
-    "x1_sweep_m_text": sweep_m(TEXT, [8, 12, 16, 20]),
-    "x2_sweep_m_emb": sweep_m(WIDE, [10, 14, 18]),
+    "x1_sweep_m_text": sweep_m(TEXT, [8, 14, 20]),
+    "x2_sweep_m_emb": sweep_m(WIDE, [10, 18]),
     "x3_sweep_l_text": sweep_l(TEXT, 14, [1, 2, 4, 6]),
     "x4_sweep_l_emb": sweep_l(WIDE, 18, [1, 2, 4, 6]),
     "x5_sweep_t_text": sweep_t(TEXT, 14, [10, 50, 90, 130, 170]),
     "x6_sweep_t_emb": sweep_t(WIDE, 18, [10, 50, 90, 130, 170]),
-    "x9_cpu_text": cpu(TEXT, 14),
 }
 if os.environ.get("BENCH_GROWTH"):  # minutes more
     QUERIES |= {
@@ -107,5 +106,6 @@ if os.environ.get("BENCH_GROWTH"):  # minutes more
         "x7_noise_l_text": sweep_l(GROWN, 14, [1, 2, 4]),
         "x7_noise_t_text": sweep_t(GROWN, 14, [10, 90, 170]),
         "x7_noise_t_emb": sweep_t(GROWN_WIDE, 18, [10, 90, 170]),
+        "x9_cpu_text": cpu(TEXT, 14),
         "x11_single_probe_tables": single_probe(SINGLE, [10, 30, 100]),
     }

@@ -50,6 +50,7 @@ def totals(located: DataFrame, pages: DataFrame, held: DataFrame, truth: DataFra
 def summary(rows: DataFrame, k: int) -> DataFrame:
     """The workload frame: a row per point and mode, with the gains of its point and the violations (0) of both
     properties: queries with more pages, queries with fewer hits or candidates, when adaptive."""
+    rows = scratch.write(rows, "points")  # points x modes x queries; read three times below
     per = rows.groupBy("param", "query_id").agg(*[F.max(F.when(F.col("mode") == m, F.col(c))).alias(f"{c}_{m}") for m in MODES for c in ("pages", "candidates", "hits")])
     broken = per.groupBy("param").agg(F.count_if(F.col("pages_adaptive") > F.col("pages_fixed")).alias("p1_violations"), F.count_if((F.col("hits_adaptive") < F.col("hits_fixed")) | (F.col("candidates_adaptive") < F.col("candidates_fixed"))).alias("p2_violations"))
     s = rows.groupBy("param", "mode").agg(F.count("*").alias("queries"), F.sum("pages").alias("pages"), F.sum("candidates").alias("candidates"), F.sum("hits").alias("hits"))
