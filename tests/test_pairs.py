@@ -1,10 +1,13 @@
 """Pairs of queries and candidates stay inside tasks, and give what the paired form gives."""
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+from annlake import scratch
 from annlake.operators import baselines, families, measures, scan, search
+from annlake.plans import catalogue
 from annlake.plans.catalogue import CATALOGUE
 from annlake.sources import vectors as src
 
@@ -91,3 +94,24 @@ def test_spark_lsh_without_its_join(spark, sf, monkeypatch):  # b5_spark_brp
 @pytest.mark.parametrize("name", ["m1_family", "x10_example_fig3", "x10_example_fig5", "x10_example_search"])
 def test_examples_read_a_table(spark, sf, name):
     assert CATALOGUE[name][0](spark, sf).inputFiles()
+
+
+@pytest.mark.parametrize("setting", [catalogue.TEXT, catalogue.GROWN], ids=["text", "noise"])
+def test_labs_read_texts_once(spark, sf, monkeypatch, setting):
+    want = rows(src.vectors(spark, sf, setting.kind))
+    made = []
+    monkeypatch.setattr(src, "histogram", lambda *_: pytest.fail("a pass over the text for every character"))
+    write = scratch.write
+    monkeypatch.setattr(scratch, "write", lambda df, name: made.append(df._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow")) or write(df, name))
+    assert rows(catalogue.Base(spark, sf, setting).vectors) == want
+    assert sum(made) == 1
+
+
+def test_texts_are_counted_in_pieces(monkeypatch):
+    texts = ["Hello, World.\n 01", "", None, "ÄÖ aA" * 5, "zZK", "x" * 50]
+    batch = pa.record_batch([pa.array(range(6)), pa.array(texts)], ["vec_id", "t"])
+    (whole,) = src._bins([batch])
+    monkeypatch.setattr(src, "_PIECE", 7)
+    monkeypatch.setattr(src, "_TEXTS", 4)
+    parts = list(src._bins([batch.slice(1)]))
+    assert [len(p) for p in parts] == [4, 1] and pa.Table.from_batches(parts).column(1).to_pylist() == whole.column(1).to_pylist()[1:]
