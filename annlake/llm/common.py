@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
@@ -88,6 +90,28 @@ def row_id() -> Column:
     return F.xxhash64(text_of())
 
 
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 1000):
+    """What runs inside hands rows to Python by at most ``rows``: a batch is held by the JVM and by its worker at once. The
+    session's own setting comes back after it."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    most = int(before)
+    spark.conf.set(key, str(min(rows, most) if most > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
+def give_back() -> None:
+    """Returns freed memory to the system: an idle worker keeps what its largest batch took, and an executor has several."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+    if trim is not None:
+        trim(0)
+
+
 def slices(batch: pa.RecordBatch, column: str | int, limit: int = 1 << 19):
     """Cuts a batch into pieces of about ``limit`` text bytes: bounds the memory of vectorised kernels. A longer
     text is a piece of its own."""
@@ -101,4 +125,4 @@ def slices(batch: pa.RecordBatch, column: str | int, limit: int = 1 << 19):
         total += n
     if start < len(sizes):
         yield batch.slice(start, len(sizes) - start)
-    pa.default_memory_pool().release_unused()
+    give_back()

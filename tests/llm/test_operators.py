@@ -328,3 +328,28 @@ def test_pipeline(spark, sf):
     assert out.count() == at.count() > 0.7 * d.count()
     with pytest.raises(ValueError):
         decontaminate.contamination(d, d, bits=50)
+
+
+def test_pipeline_hands_small_batches(spark, sf, monkeypatch):
+    """The memory of an executor: batches are bounded where Python holds texts, and freed memory goes back."""
+    import corpus_pipeline as p
+
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before, seen = spark.conf.get(key), []
+    for module, name in ((p.quality, "kept"), (p.near_dedup, "keep_one")):
+        monkeypatch.setattr(module, name, lambda docs, *_: seen.append(int(spark.conf.get(key))) or docs)
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    p.quality_stage(spark, docs, sf)
+    p.near_stage(spark, docs, sf)
+    assert max(seen) <= 1000 and len(seen) == 2 and spark.conf.get(key) == before
+
+
+def test_workers_give_back_memory(monkeypatch):
+    import pyarrow as pa
+
+    from annlake.llm import common
+
+    calls = []
+    monkeypatch.setattr(common, "give_back", lambda: calls.append(1))
+    parts = list(common.slices(pa.record_batch([pa.array(["ab", None, "c" * 9])], ["text"]), "text", 4))
+    assert [len(x) for x in parts] == [2, 1] and calls == [1]
